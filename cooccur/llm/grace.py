@@ -28,6 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from cooccur import shipped
 from cooccur.llm.common import text_of, without_blanks
 
 #: Bytes of content that a table may hold before it spills.
@@ -165,7 +166,7 @@ def classes(docs: DataFrame, budget: int = TABLE_BYTES) -> DataFrame:
     def final(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return _batches(fold(_records(batches), budget), content=False)
 
-    met = rows.mapInArrow(partial, _SCHEMA).repartition(F.col("h")).mapInArrow(final, _SCHEMA)
+    met = shipped(rows).mapInArrow(partial, _SCHEMA).repartition(F.col("h")).mapInArrow(final, _SCHEMA)
     return met.select("digest", F.col("doc_id").alias("keep_id"), F.col("copies").alias("group_size"))
 
 

@@ -2,26 +2,90 @@
 
 from __future__ import annotations
 
+from cooccur import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from cooccur.llm import grace, simhash
-from cooccur.llm.common import documents
+from cooccur.llm import bpe, grace, langid, mixing, simhash
+from cooccur.llm.common import documents, remainder
+
+
+def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(documents(spark, sf_dir))
 
 
 def op5_simhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(documents(spark, sf_dir))
 
 
+def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.round_trip(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    model = langid.train(langid.learned_from(docs))
+    return langid.identify(docs, model).select("doc_id", (remainder(F.col("doc_id"), 4) == 2).alias("held_out"), "lang_pred", "score", "cosine", "rejected")
+
+
 def op10_exact_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return grace.exact_duplicates(documents(spark, sf_dir))
 
 
 QUERIES = {
+    "op2_mix_sources": op2_mix_sources,
     "op5_simhash_components": op5_simhash_components,
+    "op6_byte_bpe": op6_byte_bpe,
+    "op9_language_id": op9_language_id,
     "op10_exact_duplicates": op10_exact_duplicates,
 }
 
 ORACLE_SQL = {
+    "op2_mix_sources": f"""
+        WITH sized AS (
+            SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::BIGINT AS size FROM documents),
+        ranked AS (
+            SELECT source, sum(size)::BIGINT AS source_size, row_number() OVER (ORDER BY source NULLS LAST) AS rn FROM sized GROUP BY source),
+        weighed AS (SELECT *, [5, 2, 1][(rn - 1) % 3 + 1] AS weight FROM ranked),
+        rated AS (SELECT *, 2 * source_size / weight AS ratio FROM weighed),
+        levels AS (
+            SELECT *, ((SELECT sum(source_size) FROM rated) * 1.5::DOUBLE - coalesce(sum(2 * source_size) OVER b, 0)) / ((SELECT sum(weight) FROM rated) - coalesce(sum(weight) OVER b, 0)) AS level
+            FROM rated WINDOW b AS (ORDER BY ratio, rn ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+        targets AS (
+            SELECT source, rn, source_size, least(2.0::DOUBLE * source_size, coalesce((SELECT max(level) FROM levels WHERE level < ratio) * weight, 2.0::DOUBLE * source_size)) AS target FROM levels),
+        quotas AS (
+            SELECT *, floor(target + 0.5)::BIGINT // greatest(source_size, 1) AS passes, floor(target + 0.5)::BIGINT % greatest(source_size, 1) AS rest,
+                source_size // {mixing.BLOCK} AS blocks FROM targets),
+        doc_rows AS (
+            SELECT s.doc_id, s.size, q.*, sum(s.size) OVER (PARTITION BY q.rn ORDER BY md5(coalesce(s.doc_id::VARCHAR, '')), s.doc_id, s.size ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)::BIGINT - s.size AS off
+            FROM sized s JOIN quotas q ON s.source IS NOT DISTINCT FROM q.source),
+        ranks AS (SELECT rn, passes, rest, blocks AS full_blocks, u.j AS j FROM quotas, unnest(range(blocks)) AS u(j)),
+        permuted AS (
+            WITH RECURSIVE walk AS (
+                SELECT rn, passes, rest, full_blocks, j, j AS x, 0::BIGINT AS r FROM ranks
+                UNION ALL
+                SELECT rn, passes, rest, full_blocks, j, CASE WHEN (((w * w + top) % {mixing.MODULUS}) >> 16) % 2 = 1 THEN mirror ELSE x END, r + 1
+                FROM (
+                    SELECT *, ((top % {mixing.MODULUS}) * {mixing.FACTOR} + k) % {mixing.MODULUS} AS w
+                    FROM (
+                        SELECT *, greatest(x, mirror) AS top
+                        FROM (
+                            SELECT *, (((k * {mixing.FACTOR}) % {mixing.MODULUS} - x) % full_blocks + full_blocks) % full_blocks AS mirror
+                            FROM (
+                                SELECT *, ((rn * 104729 + passes * 1299709 + {mixing.SEED} + r * 7919) * {mixing.FACTOR}) % {mixing.MODULUS} AS k
+                                FROM walk WHERE r < {mixing.ROUNDS})))))
+            SELECT rn, x AS block, least({mixing.BLOCK}, greatest(0, rest - j * {mixing.BLOCK})) AS take FROM walk WHERE r = {mixing.ROUNDS}),
+        cuts AS (
+            SELECT rn, block, take FROM permuted
+            UNION ALL
+            SELECT rn, blocks, greatest(0, rest - blocks * {mixing.BLOCK}) FROM quotas),
+        pieces AS (
+            SELECT rn, off, size, u.block AS block FROM doc_rows, unnest(range(off // {mixing.BLOCK}, (off + greatest(size, 1) - 1) // {mixing.BLOCK} + 1)) AS u(block) WHERE size > 0),
+        partly AS (
+            SELECT rn, off, sum(greatest(0, least(off + size, block * {mixing.BLOCK} + take) - greatest(off, block * {mixing.BLOCK})))::BIGINT AS n
+            FROM pieces JOIN cuts USING (rn, block) GROUP BY rn, off)
+        SELECT d.doc_id, d.size, d.source_size, d.target, (d.passes * d.size + CASE WHEN d.size > 0 THEN coalesce(p.n, 0) ELSE 0 END)::BIGINT AS taken
+        FROM doc_rows d LEFT JOIN partly p ON d.rn = p.rn AND d.off = p.off""",
     "op10_exact_duplicates": r"""
         WITH rows AS (
             SELECT doc_id, length(coalesce(text, '')) AS n, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g') AS body

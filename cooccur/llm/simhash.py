@@ -32,6 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from cooccur import shipped
 from cooccur.llm.common import cut, text_of
 
 SEED = 42
@@ -76,7 +77,8 @@ def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
             values = np.array([fingerprint(shingle_hashes(x.as_buffer().to_pybytes(), width)) for x in batch.column(1)], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(values.view(np.int64))], names=["doc_id", "fp"])
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).cast("binary").alias("text")).mapInArrow(mapped, "doc_id long, fp long")
+    rows = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).cast("binary").alias("text"))
+    return shipped(rows).mapInArrow(mapped, "doc_id long, fp long")
 
 
 def roots_of(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
@@ -183,7 +185,7 @@ def links(nodes: DataFrame, count: int, budget: int = BUDGET, chunk: int = CHUNK
     # descending order of sign-flipped values is the order of unsigned ones: sort by the flipped long
     flipped = F.col("fp").bitwiseXOR(F.lit(-(1 << 63)).cast("long"))
     ordered = dealt.repartition(*by).sortWithinPartitions(*by, "mine", flipped)
-    return ordered.mapInArrow(joined, "a long, b long")
+    return shipped(ordered).mapInArrow(joined, "a long, b long")
 
 
 def _whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 1 << 17) -> Iterator[dict[str, np.ndarray]]:
