@@ -6,7 +6,7 @@ from cooccur import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cooccur.llm import bpe, grace, langid, mixing, simhash
+from cooccur.llm import bpe, grace, langid, mixing, simhash, toxicity, warc
 from cooccur.llm.common import documents, remainder
 
 
@@ -22,6 +22,16 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = toxicity.train(docs, labels.where(remainder(F.col("doc_id"), 5) != 0))
+    return toxicity.score(docs, model).select("doc_id", (remainder(F.col("doc_id"), 5) == 0).alias("held_out"), "score", "predicted")
+
+
+def op8_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.derivatives(spark.read.parquet(f"{sf_dir}/pages.parquet")).drop("block", "date")
+
+
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     model = langid.train(langid.learned_from(docs))
@@ -36,10 +46,52 @@ QUERIES = {
     "op2_mix_sources": op2_mix_sources,
     "op5_simhash_components": op5_simhash_components,
     "op6_byte_bpe": op6_byte_bpe,
+    "op7_toxicity": op7_toxicity,
+    "op8_warc_derivatives": op8_warc_derivatives,
     "op9_language_id": op9_language_id,
     "op10_exact_duplicates": op10_exact_duplicates,
 }
 
+
+
+def _sql_replace(x: str, pattern: str, by: str) -> str:
+    return f"regexp_replace({x}, '{pattern}', {by}, 'g')"
+
+
+def _sql_decoded(x: str) -> str:
+    for entity, char in warc.ENTITIES:
+        x = f"replace({x}, '{entity}', '{char.replace(chr(39), 2 * chr(39))}')" if entity != "&#39;" else f"replace({x}, '&#39;', chr(39))"
+    return x
+
+
+def _sql_text(x: str) -> str:
+    for name in warc.HIDDEN:
+        x = _sql_replace(x, rf"(?is)<{name}\b.*?</{name}\s*>", "' '")
+    x = _sql_replace(_sql_replace(x, "(?s)<!--.*?-->", "' '"), r"[ \t\r\n\f]+", "' '")
+    x = _sql_decoded(_sql_replace(_sql_replace(x, rf"(?i)</?(?:{warc.BREAKS})\b[^>]*>", "chr(10)"), "<[^>]*>?", "''"))
+    return _sql_replace(_sql_replace(_sql_replace(x, r"[ \t]+", "' '"), r" ?\n[ \n]*", "chr(10)"), r"^[ \n]+|[ \n]+$", "''")
+
+
+def _sql_urn(x: str) -> str:
+    return f"(SELECT '<urn:uuid:' || h[1:8] || '-' || h[9:12] || '-' || h[13:16] || '-' || h[17:20] || '-' || h[21:32] || '>' FROM (SELECT md5({x}) AS h))"
+
+
+_END = "chr(13) || chr(10)"
+_WARC = rf"""
+    WITH raw AS (SELECT page_id, coalesce(url, '') AS target_uri, coalesce(html, '') AS payload FROM pages),
+    hashed AS (SELECT *, 'sha256:' || sha256(payload) AS payload_digest FROM raw),
+    named AS (SELECT *, {_sql_urn("'response|' || page_id || '|' || target_uri || '|' || payload_digest")} AS response_id FROM hashed),
+    blocks AS (
+        SELECT *, 'response' AS record_type, response_id AS record_id, NULL AS refers_to, 'text/html' AS content_type, payload AS block FROM named
+        UNION ALL
+        SELECT *, 'metadata', {_sql_urn("'metadata|' || response_id")}, response_id, 'application/warc-fields',
+            'title: ' || trim({_sql_decoded(_sql_replace("regexp_extract(payload, '(?is)<title[^>]*>(.*?)</title', 1)", r"[ \t\r\n\f]+", "' '"))}) || {_END}
+            || 'language: ' || regexp_extract(payload, '(?i)<html[^>]*\blang="([^"]*)"', 1) || {_END} || 'outlinks: ' || len(regexp_extract_all(payload, '(?i)<a\s[^>]*href=')) || {_END}
+            || 'source-content-type: text/html' || {_END} || 'source-digest: ' || payload_digest || {_END} || 'source-uri: ' || target_uri || {_END} FROM named
+        UNION ALL
+        SELECT *, 'conversion', {_sql_urn("'conversion|' || response_id")}, response_id, 'text/plain', {_sql_text("payload")} FROM named)
+    SELECT page_id, record_type, record_id, refers_to, target_uri, content_type, strlen(block)::BIGINT AS content_length, 'sha256:' || sha256(block) AS block_digest, payload_digest FROM blocks"""
+
 ORACLE_SQL = {
     "op2_mix_sources": f"""
         WITH sized AS (
@@ -86,6 +138,7 @@ ORACLE_SQL = {
             FROM pieces JOIN cuts USING (rn, block) GROUP BY rn, off)
         SELECT d.doc_id, d.size, d.source_size, d.target, (d.passes * d.size + CASE WHEN d.size > 0 THEN coalesce(p.n, 0) ELSE 0 END)::BIGINT AS taken
         FROM doc_rows d LEFT JOIN partly p ON d.rn = p.rn AND d.off = p.off""",
+    "op8_warc_derivatives": _WARC,
     "op10_exact_duplicates": r"""
         WITH rows AS (
             SELECT doc_id, length(coalesce(text, '')) AS n, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g') AS body
