@@ -40,6 +40,8 @@ SEED = 42
 ROUNDS, MODULUS, FACTOR = 24, 2147483647, 48271
 #: Shards whose counts are summed together in the running sum.
 SHARD_GROUP = 4096
+#: Slots whose blocks a task computes.
+SLOTS_OF_A_TASK = 1 << 14
 
 
 def sizes(docs: DataFrame) -> DataFrame:
@@ -115,7 +117,9 @@ def draws(plan: DataFrame, slots: int = SLOTS, seed: int = SEED) -> DataFrame:
 
 def slot_blocks(plan: DataFrame, drawn: DataFrame, block: int = BLOCK, seed: int = SEED) -> DataFrame:
     """rn, shard, pass, block, take: the block of each slot and how many of its words, from the first, are taken."""
-    slots = drawn.join(plan.select("rn", "passes", "rest", "full", "tail", "blocks"), "rn")
+    # ranks come from few, small rows of counts: deal them out before the permutation is computed
+    tasks = 1 + plan.agg(F.coalesce(F.sum("slots"), F.lit(0))).first()[0] // SLOTS_OF_A_TASK
+    slots = drawn.repartition(int(tasks), "rn", "rank").join(F.broadcast(plan.select("rn", "passes", "rest", "full", "tail", "blocks")), "rn")
     slots = slots.withColumn("pass", F.expr("rank div blocks")).withColumn("j", F.col("rank") % F.col("blocks"))
     key = F.col("rn").cast("long") * 104729 + F.col("pass") * 1299709 + seed
     image = F.when(F.col("j") < F.col("full"), permuted(F.col("j"), F.col("full"), key)).otherwise(F.col("full"))
