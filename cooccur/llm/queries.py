@@ -6,7 +6,7 @@ from cooccur import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cooccur.llm import bpe, cws, grace, langid, mixing, simhash, toxicity, warc
+from cooccur.llm import bpe, cws, grace, langid, lm, mixing, simhash, toxicity, warc
 from cooccur.llm.common import documents, remainder
 
 
@@ -14,6 +14,10 @@ def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(documents(spark, sf_dir))
 
 
+def op3_attention_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+
+
 def op4_weighted_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cws.edited_fingerprints(documents(spark, sf_dir))
 
@@ -48,6 +52,7 @@ def op10_exact_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op2_mix_sources": op2_mix_sources,
+    "op3_attention_scores": op3_attention_scores,
     "op4_weighted_fingerprints": op4_weighted_fingerprints,
     "op5_simhash_components": op5_simhash_components,
     "op6_byte_bpe": op6_byte_bpe,
