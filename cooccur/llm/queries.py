@@ -6,10 +6,14 @@ from cooccur import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cooccur.llm import bpe, cws, grace, langid, lm, mixing, simhash, toxicity, warc
+from cooccur.llm import bpe, cws, grace, langid, lm, mixing, pii, simhash, toxicity, warc
 from cooccur.llm.common import documents, remainder
 
 
+def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.summary(documents(spark, sf_dir))
+
+
 def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(documents(spark, sf_dir))
 
@@ -51,6 +55,7 @@ def op10_exact_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_personal_data": op1_personal_data,
     "op2_mix_sources": op2_mix_sources,
     "op3_attention_scores": op3_attention_scores,
     "op4_weighted_fingerprints": op4_weighted_fingerprints,
