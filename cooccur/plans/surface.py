@@ -1,0 +1,300 @@
+"""The operator surface: sources, joins, aggregations, windows, set operations, functions, SQL and streams as queries."""
+
+from __future__ import annotations
+
+import tempfile
+
+from pyspark.sql import Window
+from pyspark.sql import functions as F
+
+from cooccur.functions import sql as functions
+from cooccur.operators import estimate, measures, postings, sketch, tables, tokens
+from cooccur.plans import sql as S
+from cooccur.plans.registry import Setup, query, r6
+from cooccur.sources.tables import TABLES, from_csv, from_json_lines, table
+from cooccur.streaming import sketches
+
+
+def _scan(name: str):
+    @query(f"scan_{name}", f"SELECT count(*)::BIGINT AS rows FROM {name}")
+    def run(spark, d):
+        return table(spark, d, name).agg(F.count("*").alias("rows"))
+
+    return run
+
+
+for _name in TABLES:
+    _scan(_name)
+
+
+@query("range_generator", "SELECT (range * 3 + 1)::BIGINT AS v FROM range(1000)")
+def range_generator(spark, d):
+    return spark.range(1000).select((F.col("id") * 3 + 1).alias("v"))
+
+
+def _shared_folder(spark) -> str:
+    """A folder that all executors see: the checkpoint folder, or a temporary one in a local session."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a shared folder")
+    return f"{(base or tempfile.gettempdir()).removeprefix('file://')}/surface"
+
+
+@query("csv_round_trip", "SELECT n_nationkey::BIGINT AS k, n_name AS name FROM nation")
+def csv_round_trip(spark, d):
+    path = f"{_shared_folder(spark)}/nation_csv"
+    table(spark, d, "nation").select(F.col("n_nationkey").cast("long").alias("k"), F.col("n_name").alias("name")).write.mode("overwrite").option("header", True).csv(path)
+    return from_csv(spark, path, "k long, name string")
+
+
+@query("json_round_trip", "SELECT r_regionkey::BIGINT AS k, r_name AS name FROM region")
+def json_round_trip(spark, d):
+    path = f"{_shared_folder(spark)}/region_json"
+    table(spark, d, "region").select(F.col("r_regionkey").cast("long").alias("k"), F.col("r_name").alias("name")).write.mode("overwrite").json(path)
+    return from_json_lines(spark, path, "k long, name string")
+
+
+@query("vocab_filter", "SELECT term, f FROM margins WHERE f BETWEEN 20 AND 400 AND length(term) >= 3 AND term NOT IN ('the', 'and') AND term LIKE '%e%'")
+def vocab_filter(spark, d):
+    f = Setup(spark, d).margins
+    return f.where(F.col("f").between(20, 400) & (F.length("term") >= 3) & ~F.col("term").isin("the", "and") & F.col("term").like("%e%"))
+
+
+@query("join_strategies_agree", "SELECT term, count(*)::BIGINT AS n FROM post GROUP BY term")
+def join_strategies_agree(spark, d):
+    """Broadcast, shuffled hash and sort-merge joins of incidence and numbers; a row survives only if all three agree."""
+    s = Setup(spark, d)
+    words = s.inc.join(F.broadcast(s.vocab.select("term")), "term")
+    found = [words.join(s.ids.hint(h), "doc_id").groupBy("term").agg(F.count("*").alias("n")) for h in ("broadcast", "shuffle_hash", "merge")]
+    return found[0].intersect(found[1]).intersect(found[2])
+
+
+@query("prefix_range_join", "SELECT term, count(*)::BIGINT AS n FROM (SELECT p.term FROM post p JOIN sized z ON z.term = p.term CROSS JOIN big WHERE rid <= least(D, ceil(1.5::DOUBLE * s * D / f))) GROUP BY term")
+def prefix_range_join(spark, d):
+    s = Setup(spark, d)
+    sized = sketch.sizes(s.vocab, s.policy).withColumn("tau", F.least(F.lit(s.size).cast("double"), F.ceil(1.5 * F.col("s") * s.size / F.col("f"))))
+    return s.post.join(F.broadcast(sized.select(F.col("term").alias("t"), "tau")), (F.col("term") == F.col("t")) & (F.col("rid") <= F.col("tau"))).groupBy("term").agg(F.count("*").alias("n"))
+
+
+@query("asof_rank", "SELECT term, n, (SELECT max(rid) FROM entries e WHERE e.term = sk.term AND e.rid <= n)::BIGINT AS last_seen FROM sk, (VALUES (10::BIGINT), (100::BIGINT), (400::BIGINT)) t(n)")
+def asof_rank(spark, d):
+    """The last sketch entry up to each of some numbers: entries and questions in one order, the last entry carried on."""
+    s = Setup(spark, d)
+    rows = sketch.entries(s.packed).select("term", F.col("rid").alias("at"), F.col("rid").alias("seen"), F.lit(0).alias("asked"))
+    asks = s.packed.select("term", F.explode(F.array(*(F.lit(n).cast("long") for n in (10, 100, 400)))).alias("at"), F.lit(None).cast("long").alias("seen"), F.lit(1).alias("asked"))
+    w = Window.partitionBy("term").orderBy("at", "asked").rowsBetween(Window.unboundedPreceding, 0)
+    return rows.unionByName(asks).withColumn("last_seen", F.last("seen", ignorenulls=True).over(w)).where("asked = 1").select("term", F.col("at").alias("n"), "last_seen")
+
+
+@query("interval_cooccurrence", "SELECT a.event_type AS x, b.event_type AS y, count(*)::BIGINT AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type < b.event_type AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts + INTERVAL 1 HOUR GROUP BY ALL")
+def interval_cooccurrence(spark, d):
+    """Event types of a user within an hour: equal hour buckets of the second side are spread over three, then the exact condition."""
+    e = table(spark, d, "events").select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us")).withColumn("b", F.expr("us div 3600000000"))
+    left = e.select(F.col("user_id"), F.col("event_type").alias("x"), F.col("us").alias("ux"), "b")
+    right = e.select(F.col("user_id"), F.col("event_type").alias("y"), F.col("us").alias("uy"), F.explode(F.array(F.col("b") - 1, F.col("b"), F.col("b") + 1)).alias("b"))
+    near = left.join(right, ["user_id", "b"]).where((F.col("x") < F.col("y")) & (F.abs(F.col("ux") - F.col("uy")) <= 3_600_000_000))
+    return near.groupBy("x", "y").agg(F.count("*").alias("n"))
+
+
+@query("docs_without_vocab", "SELECT doc_id FROM corpus WHERE doc_id NOT IN (SELECT doc_id FROM inc JOIN vocab USING (term))")
+def docs_without_vocab(spark, d):
+    s = Setup(spark, d)
+    return s.universe.join(s.inc.join(F.broadcast(s.vocab.select("term")), "term", "left_semi"), "doc_id", "left_anti")
+
+
+@query("agg_margins_stats", "SELECT count(*)::BIGINT AS words, sum(f)::BIGINT AS postings, max(f)::BIGINT AS top, median(f)::DOUBLE AS middle, count(DISTINCT f)::BIGINT AS kinds, round(var_pop(f), 4) AS spread FROM margins")
+def agg_margins_stats(spark, d):
+    f = Setup(spark, d).margins
+    return f.agg(F.count("*").alias("words"), F.sum("f").alias("postings"), F.max("f").alias("top"), F.median("f").alias("middle"), F.count_distinct("f").alias("kinds"), F.round(F.var_pop("f"), 4).alias("spread"))
+
+
+_BY = "SELECT lang, source, count(*)::BIGINT AS n, sum(n_chars)::BIGINT AS chars FROM documents GROUP BY"
+
+
+@query("margins_cube", f"{_BY} CUBE (lang, source)")
+def margins_cube(spark, d):
+    return table(spark, d, "documents").cube("lang", "source").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
+
+
+@query("margins_rollup", f"{_BY} ROLLUP (lang, source)")
+def margins_rollup(spark, d):
+    return table(spark, d, "documents").rollup("lang", "source").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
+
+
+@query("margins_grouping_sets", f"{_BY} GROUPING SETS ((lang), (source), ())")
+def margins_grouping_sets(spark, d):
+    table(spark, d, "documents").createOrReplaceTempView("documents_gs")
+    return spark.sql("SELECT lang, source, count(*) AS n, sum(n_chars) AS chars FROM documents_gs GROUP BY GROUPING SETS ((lang), (source), ())")
+
+
+@query("estimates_pivot", f"SELECT x, y, round({S.IND}, 6) AS ind, round({S.MF}, 6) AS mf FROM pairs_st")
+def estimates_pivot(spark, d):
+    long = estimate.estimate(Setup(spark, d).samples, ["ind", "mf"])
+    return long.groupBy("x", "y").pivot("method", ["ind", "mf"]).agg(F.first("a_hat")).select("x", "y", r6(F.col("ind")).alias("ind"), r6(F.col("mf")).alias("mf"))
+
+
+@query("df_ntile", "SELECT term, f, ntile(4) OVER (ORDER BY f DESC, term)::BIGINT AS quarter, sum(f) OVER (ORDER BY f DESC, term ROWS UNBOUNDED PRECEDING)::BIGINT AS running, count(*) OVER (ORDER BY f RANGE BETWEEN 10 PRECEDING AND 10 FOLLOWING)::BIGINT AS near FROM vocab")
+def df_ntile(spark, d):
+    w = Window.orderBy(F.col("f").desc(), "term")
+    return Setup(spark, d).vocab.select("term", "f", F.ntile(4).over(w).cast("long").alias("quarter"), F.sum("f").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("running"), F.count("*").over(Window.orderBy("f").rangeBetween(-10, 10)).alias("near"))
+
+
+@query("postings_intersect", "SELECT rid FROM post WHERE term = 'the' INTERSECT ALL SELECT rid FROM post WHERE term = 'of'")
+def postings_intersect(spark, d):
+    post = Setup(spark, d).post
+    return post.where("term = 'the'").select("rid").intersectAll(post.where("term = 'of'").select("rid"))
+
+
+def _lang_words(spark, d, lang):
+    return tokens.incidence(table(spark, d, "documents").where(F.col("lang") == lang)).select("term")
+
+
+_LANG = "SELECT unnest(regexp_extract_all(lower(text), '\\p{{L}}+')) AS term FROM documents WHERE lang = '{}'"
+
+
+@query("vocab_except", f"{_LANG.format('de')} EXCEPT {_LANG.format('fr')}")
+def vocab_except(spark, d):
+    return _lang_words(spark, d, "de").exceptAll(_lang_words(spark, d, "fr")).distinct().join(_lang_words(spark, d, "fr"), "term", "left_anti")
+
+
+@query("vocab_union", f"SELECT term, count(*)::BIGINT AS langs FROM (SELECT DISTINCT 'de' AS l, term FROM ({_LANG.format('de')}) UNION ALL SELECT DISTINCT 'fr', term FROM ({_LANG.format('fr')})) GROUP BY term")
+def vocab_union(spark, d):
+    both = _lang_words(spark, d, "de").distinct().unionByName(_lang_words(spark, d, "fr").distinct())
+    return both.groupBy("term").agg(F.count("*").alias("langs"))
+
+
+@query("pages_text", r"""SELECT page_id, sha256(replace(replace(replace(replace(replace(replace(regexp_replace(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script\b.*?</script\s*>', ' ', 'g'), '(?is)<style\b.*?</style\s*>', ' ', 'g'), '(?s)<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g'), '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&#39;', chr(39)), '&nbsp;', ' '), '&amp;', '&')) AS digest FROM pages""")
+def pages_text(spark, d):
+    return table(spark, d, "pages").select("page_id", F.sha2(tokens.tag_stripped(F.col("html")).cast("binary"), 256).alias("digest"))
+
+
+@query("string_fns", "SELECT doc_id, lower(left(text, 20)) AS head, length(text)::BIGINT AS n, md5(text) AS digest, split_part(text, ' ', 1) AS first, concat(lang, '/', source) AS tag, lpad(doc_id::VARCHAR, 8, '0') AS padded FROM documents")
+def string_fns(spark, d):
+    return table(spark, d, "documents").select("doc_id", F.lower(F.left("text", F.lit(20))).alias("head"), F.length("text").cast("long").alias("n"), F.md5(F.col("text").cast("binary")).alias("digest"), F.split_part("text", F.lit(" "), F.lit(1)).alias("first"), F.concat_ws("/", "lang", "source").alias("tag"), F.lpad(F.col("doc_id").cast("string"), 8, "0").alias("padded"))
+
+
+@query("events_by_day", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*)::BIGINT AS n, floor(min(epoch(ts)))::BIGINT AS first_s FROM events GROUP BY 1")
+def events_by_day(spark, d):
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return e.groupBy(F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("n"), F.min(F.unix_timestamp("ts")).alias("first_s"))
+
+
+def _windowed(name: str, frame, width: int, step: int):
+    many = width // step
+    @query(name, f"SELECT ((e::BIGINT // {step}) - k) * {step} AS start_s, event_type, count(*)::BIGINT AS n FROM (SELECT event_type, epoch(date_trunc('second', ts)) AS e FROM events), (SELECT unnest(range({many})) AS k) GROUP BY ALL")
+    def run(spark, d):
+        rows = frame(table(spark, d, "events").withColumn("ts", F.date_trunc("second", F.col("ts").cast("timestamp"))))
+        return rows.select(F.unix_timestamp("start").alias("start_s"), "event_type", "n")
+
+    return run
+
+
+_windowed("events_tumbling", sketches.tumbling, 3600, 3600)
+_windowed("events_sliding", sketches.sliding, 3600, 900)
+
+
+@query("events_sessions", "SELECT user_id, epoch(min(ts))::BIGINT AS start_s, count(*)::BIGINT AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM (SELECT event_id, user_id, date_trunc('second', ts) AS ts FROM events))) GROUP BY user_id, s")
+def events_sessions(spark, d):
+    rows = sketches.sessions(table(spark, d, "events").withColumn("ts", F.date_trunc("second", F.col("ts").cast("timestamp"))))
+    return rows.select("user_id", F.unix_timestamp("start").alias("start_s"), "n")
+
+
+@query("array_ops", "SELECT a.term AS x, b.term AS y, len(list_intersect(a.list, b.list))::BIGINT AS both, len(list_distinct(a.list || b.list))::BIGINT AS any, len(list_filter(a.list, lambda i: NOT list_contains(b.list, i)))::BIGINT AS only_x, len(list_intersect(a.list, b.list)) > 0 AS meet FROM sk a JOIN sk b ON a.term < b.term")
+def array_ops(spark, d):
+    p = Setup(spark, d).packed
+    rows = p.select(F.col("term").alias("x"), F.col("ids").alias("a")).join(p.select(F.col("term").alias("y"), F.col("ids").alias("b")), F.col("x") < F.col("y"))
+    return rows.select("x", "y", F.size(F.array_intersect("a", "b")).cast("long").alias("both"), F.size(F.array_union("a", "b")).cast("long").alias("any"), F.size(F.array_except("a", "b")).cast("long").alias("only_x"), F.arrays_overlap("a", "b").alias("meet"))
+
+
+@query("sketch_as_map", "SELECT term, rid, (rn - 1)::BIGINT AS place FROM (SELECT term, rid, row_number() OVER (PARTITION BY term ORDER BY rid) AS rn FROM entries)")
+def sketch_as_map(spark, d):
+    p = Setup(spark, d).packed
+    places = F.map_from_entries(F.transform("ids", lambda v, k: F.struct(v, k.cast("long"))))
+    return p.select("term", F.explode(places).alias("rid", "place"))
+
+
+@query("events_json", "SELECT (props::JSON ->> '$.k')::BIGINT AS k, count(*)::BIGINT AS n FROM events GROUP BY 1")
+def events_json(spark, d):
+    parsed = F.from_json("props", "k long")
+    return table(spark, d, "events").groupBy(parsed["k"].alias("k")).agg(F.count("*").alias("n"))
+
+
+@query("sql_functions", f"SELECT x, y, round({S.approx()}, 6) AS a_hat, round({S.MF}, 6) AS mf, round({S.IND}, 6) AS ind FROM pairs_st")
+def sql_functions(spark, d):
+    functions.register(spark)
+    Setup(spark, d).samples.createOrReplaceTempView("sample_tables_fn")
+    return spark.sql("SELECT x, y, round(assoc_mle_approx(s11, s10, s01, fx, fy), 6) AS a_hat, round(assoc_margin_free(s11, n, D), 6) AS mf, round(assoc_independence(fx, fy, D), 6) AS ind FROM sample_tables_fn")
+
+
+@query("sql_end_to_end", f"SELECT x, y, round({S.approx()}, 6) AS a_hat FROM pairs_st WHERE s11 > 2 ORDER BY a_hat DESC, x, y LIMIT 50")
+def sql_end_to_end(spark, d):
+    """Sketches as a view; shared entries, horizons, cells and the estimate in SQL."""
+    s = Setup(spark, d)
+    functions.register(spark)
+    s.packed.createOrReplaceTempView("sketch_sql")
+    return spark.sql("""
+        WITH e AS (SELECT term, f, kmax, explode(ids) AS rid FROM sketch_sql),
+        shared AS (SELECT a.term AS x, b.term AS y, count(*) AS s11 FROM e a JOIN e b ON a.rid = b.rid AND a.term < b.term GROUP BY a.term, b.term),
+        cells AS (
+            SELECT x, y, a.f AS fx, b.f AS fy, s11,
+                size(filter(a.ids, i -> i <= least(a.kmax, b.kmax))) - s11 AS s10, size(filter(b.ids, i -> i <= least(a.kmax, b.kmax))) - s11 AS s01
+            FROM shared JOIN sketch_sql a ON a.term = x JOIN sketch_sql b ON b.term = y WHERE s11 > 2)
+        SELECT x, y, round(assoc_mle_approx(s11, s10, s01, fx, fy), 6) AS a_hat FROM cells ORDER BY a_hat DESC, x, y LIMIT 50""")
+
+
+@query("udaf_bottom_s", "SELECT term, string_agg(rid::VARCHAR, ',' ORDER BY rid) AS ids FROM fixed_entries GROUP BY term")
+def udaf_bottom_s(spark, d):
+    return Setup(spark, d).post.groupBy("term").agg(functions.bottom_s_udaf(25)("rid").alias("ids"))
+
+
+@query("bottom_s_native", "SELECT term, string_agg(rid::VARCHAR, ',' ORDER BY rid) AS ids FROM fixed_entries GROUP BY term")
+def bottom_s_native(spark, d):
+    rows = functions.bottom_s_native(Setup(spark, d).post, 25)
+    return rows.select("term", F.array_join(F.transform("ids", lambda i: i.cast("string")), ",").alias("ids"))
+
+
+@query("udtf_sample_table", "SELECT x, y, n, nx, ny, s11, s10, s01, s00 FROM pairs_st")
+def udtf_sample_table(spark, d):
+    from cooccur import shipped
+
+    p = shipped(Setup(spark, d).packed)
+    spark.udtf.register("sample_table", functions.SampleTable)
+    pairs = p.select(F.col("term").alias("x"), F.col("ids").alias("ix")).join(p.select(F.col("term").alias("y"), F.col("ids").alias("iy")), F.col("x") < F.col("y"))
+    pairs.createOrReplaceTempView("pairs_udtf")
+    return spark.sql("SELECT x, y, t.* FROM pairs_udtf, LATERAL sample_table(ix, iy) t")
+
+
+@query("sample_fractions")
+def sample_fractions(spark, d):
+    """Bernoulli samples of documents, whose sizes vary, beside prefix samples, whose sizes don't."""
+    s = Setup(spark, d)
+    bernoulli = s.universe.sample(fraction=0.1, seed=7).agg(F.count("*").alias("n")).select(F.lit("bernoulli").alias("kind"), "n")
+    by = table(spark, d, "documents").sampleBy("lang", {"en": 0.1, "de": 0.5}, seed=7).groupBy("lang").agg(F.count("*").alias("n")).select(F.concat(F.lit("by "), "lang").alias("kind"), "n")
+    prefix = s.ids.where(F.col("rid") <= s.size // 10).agg(F.count("*").alias("n")).select(F.lit("prefix").alias("kind"), "n")
+    return bernoulli.unionByName(by).unionByName(prefix)
+
+
+@query("streamed_sketch", None)
+def streamed_sketch(spark, d):
+    """Sketches of the words of `benchmark` from a drained stream."""
+    source = table(spark, d, "benchmark").schema
+    rows = spark.readStream.schema(source).parquet(d, pathGlobFilter="benchmark.parquet")
+    inc = tokens.incidence(rows, "item_id", "text")
+    name = "streamed_sketch_out"
+    q = sketches.streamed_sketch(inc, 16).writeStream.outputMode("update").format("memory").queryName(name).option("checkpointLocation", tempfile.mkdtemp()).trigger(availableNow=True).start()
+    q.awaitTermination()
+    w = Window.partitionBy("term").orderBy(F.col("f").desc())
+    return spark.table(name).withColumn("_r", F.row_number().over(w)).where("_r = 1").select("term", "f", F.size("ids").cast("long").alias("s"))
+
+
+@query("batch_sketch_of_stream", "SELECT term, count(*)::BIGINT AS f, least(16, count(*))::BIGINT AS s FROM (SELECT DISTINCT item_id, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS term FROM benchmark) GROUP BY term")
+def batch_sketch_of_stream(spark, d):
+    inc = tokens.incidence(table(spark, d, "benchmark"), "item_id", "text")
+    return sketches.batch_sketch(inc, 16).select("term", "f", F.size("ids").cast("long").alias("s"))
+
+
+@query("measures_of_brands", "SELECT x, y, round(a::DOUBLE / fx, 6) AS confidence FROM (SELECT p.term AS x, q.term AS y, count(*) AS a FROM b p JOIN b q ON p.doc_id = q.doc_id AND p.term < q.term GROUP BY ALL) JOIN (SELECT term, count(*) AS fx FROM b GROUP BY term) m ON m.term = x", {"b": "SELECT DISTINCT l_orderkey AS doc_id, p_brand AS term FROM lineitem JOIN part ON p_partkey = l_partkey"})
+def measures_of_brands(spark, d):
+    s = Setup(spark, d, key="basket_brand", min_len=1)
+    rows = tables.shared(s.inc, "doc_id").join(postings.margins(s.inc).select(F.col("term").alias("x"), F.col("f").alias("fx")), "x")
+    return rows.select("x", "y", r6(measures.confidence(F.col("a"), F.col("fx"))).alias("confidence"))
