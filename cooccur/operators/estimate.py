@@ -54,9 +54,13 @@ def est_mle_approx(smoothing: float = 0.0) -> Column:
 
 def _ratio_log(a: Column) -> Column:
     """Logarithm of the likelihood at a over that at a - 1, decreasing in a."""
+
+    def part(cell: str, of: Column) -> Column:
+        # where there is nothing to choose from, nothing was chosen
+        return F.log1p(-F.coalesce(F.try_divide(_c(cell), of), F.lit(0.0)))
+
     rest = _c("D") - _c("fx") - _c("fy")
-    gain = F.log1p(-_c("s10") / (_c("fx") - a + 1)) + F.log1p(-_c("s01") / (_c("fy") - a + 1))
-    return gain - F.log1p(-_c("s00") / (rest + a)) - F.log1p(-_c("s11") / a)
+    return part("s10", _c("fx") - a + 1) + part("s01", _c("fy") - a + 1) - part("s00", rest + a) - part("s11", a)
 
 
 def _bisected(lo: Column, hi: Column, value) -> Column:
