@@ -12,7 +12,6 @@ from cooccur.plans.registry import Setup, query, r6
 from cooccur.sources import fixtures
 from cooccur.sources.tables import corpus, table
 
-A, FX, FY, D, N = (F.col(c) for c in ("a", "fx", "fy", "D", "n"))
 _FOUR = "x, y, fx, fy, D, a"
 _RS = "(1::DOUBLE / a + 1::DOUBLE / (fx - a) + 1::DOUBLE / (fy - a) + 1::DOUBLE / (D - fx - fy + a))"
 _GOOD = "a > 0 AND fx > a AND fy > a AND D - fx - fy + a > 0"
@@ -28,24 +27,24 @@ _TRUTH = "(SELECT p.*, a FROM pairs_st p JOIN exact e ON p.x = e.x AND p.y = e.y
 def _theory(name: str, expression: str, column, where: str = "TRUE"):
     @query(name, f"SELECT x, y, round({expression}, 6) AS value FROM {_TRUTH} WHERE {where}")
     def run(spark, d):
-        return _with_truth(Setup(spark, d)).where(where.replace("TRUE", "true")).select("x", "y", r6(column).alias("value"))
+        return _with_truth(Setup(spark, d)).where(where.replace("TRUE", "true")).select("x", "y", r6(column()).alias("value"))
 
     return run
 
 
 _WR = "D::DOUBLE / n * (a::DOUBLE * (D - a) / D)"
-_theory("var_mf", f"{_WR} * (D - n) / (D - 1)", theory.var_mf(A, D, N))
-_theory("var_mf_wr", _WR, theory.var_mf_wr(A, D, N))
-_theory("fsc", "(D - n)::DOUBLE / (D - 1)", theory.fsc(D, N))
-_theory("fsc_approx", "(D - n)::DOUBLE / D", theory.fsc(D, N, exact=False))
-_theory("fisher", f"n::DOUBLE / D * {_RS}", theory.fisher_information(A, FX, FY, D, N), _GOOD)
-_theory("var_mle", f"(D::DOUBLE / n - 1) / {_RS}", theory.var_mle(A, FX, FY, D, D / N), _GOOD)
-_theory("cv_pairs", f"sqrt((D::DOUBLE / n - 1) / {_RS}) / a", theory.cv(A, theory.var_mle(A, FX, FY, D, D / N)), _GOOD)
+_theory("var_mf", f"{_WR} * (D - n) / (D - 1)", lambda: theory.var_mf(F.col("a"), F.col("D"), F.col("n")))
+_theory("var_mf_wr", _WR, lambda: theory.var_mf_wr(F.col("a"), F.col("D"), F.col("n")))
+_theory("fsc", "(D - n)::DOUBLE / (D - 1)", lambda: theory.fsc(F.col("D"), F.col("n")))
+_theory("fsc_approx", "(D - n)::DOUBLE / D", lambda: theory.fsc(F.col("D"), F.col("n"), exact=False))
+_theory("fisher", f"n::DOUBLE / D * {_RS}", lambda: theory.fisher_information(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), F.col("n")), _GOOD)
+_theory("var_mle", f"(D::DOUBLE / n - 1) / {_RS}", lambda: theory.var_mle(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), F.col("D") / F.col("n")), _GOOD)
+_theory("cv_pairs", f"sqrt((D::DOUBLE / n - 1) / {_RS}) / a", lambda: theory.cv(F.col("a"), theory.var_mle(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), F.col("D") / F.col("n"))), _GOOD)
 
 
 @query("expected_cells", f"SELECT x, y, round(n::DOUBLE / D * a, 6) AS e11, round(n::DOUBLE / D * (fx - a), 6) AS e10, round(n::DOUBLE / D * (fy - a), 6) AS e01, round(n::DOUBLE / D * (D - fx - fy + a), 6) AS e00 FROM {_TRUTH}")
 def expected_cells(spark, d):
-    cells = theory.expected_cells(A, FX, FY, D, N)
+    cells = theory.expected_cells(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), F.col("n"))
     return _with_truth(Setup(spark, d)).select("x", "y", *(r6(c).alias(k) for k, c in cells.items()))
 
 
@@ -61,8 +60,8 @@ _BOUND = "greatest(fx::DOUBLE / sx, fy::DOUBLE / sy)"
 @query("var_uncond", f"SELECT x, y, round(({_BOUND} - 1) / {_RS}, 6) AS value FROM exact e JOIN (SELECT x, y, sx, sy FROM pairs) USING (x, y) WHERE {_GOOD}")
 def var_uncond(spark, d):
     rows = _sizes(Setup(spark, d)).where(_GOOD)
-    bound = theory.edn_bound(FX, F.col("sx"), FY, F.col("sy"))
-    return rows.select("x", "y", r6(theory.var_mle(A, FX, FY, D, bound)).alias("value"))
+    bound = theory.edn_bound(F.col("fx"), F.col("sx"), F.col("fy"), F.col("sy"))
+    return rows.select("x", "y", r6(theory.var_mle(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), bound)).alias("value"))
 
 
 @query("expected_kmax", "SELECT term, round(s * (D + 1.0::DOUBLE) / (f + 1), 6) AS expected, round(s::DOUBLE / f * D, 6) AS approximate, kmax FROM sk CROSS JOIN big")
@@ -74,14 +73,14 @@ def expected_kmax(spark, d):
 
 @query("edn_bound", f"SELECT x, y, round({_BOUND}, 6) AS edn_least, round(least(sx::DOUBLE / fx, sy::DOUBLE / fy), 6) AS dn_most FROM pairs")
 def edn_bound(spark, d):
-    args = FX, F.col("sx"), FY, F.col("sy")
+    args = F.col("fx"), F.col("sx"), F.col("fy"), F.col("sy")
     return _sizes(Setup(spark, d)).select("x", "y", r6(theory.edn_bound(*args)).alias("edn_least"), r6(theory.dn_bound(*args)).alias("dn_most"))
 
 
 @query("var_dominance", f"SELECT count(*)::BIGINT AS pairs, count(*) FILTER ((D::DOUBLE / n - 1) / {_RS} <= {_WR} * (D - n) / (D - 1) * (1 + 1e-9))::BIGINT AS smaller FROM {_TRUTH} WHERE {_GOOD}")
 def var_dominance(spark, d):
     rows = _with_truth(Setup(spark, d)).where(_GOOD)
-    smaller = theory.var_mle(A, FX, FY, D, D / N) <= theory.var_mf(A, D, N) * (1 + 1e-9)
+    smaller = theory.var_mle(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), F.col("D") / F.col("n")) <= theory.var_mf(F.col("a"), F.col("D"), F.col("n")) * (1 + 1e-9)
     return rows.agg(F.count("*").alias("pairs"), F.count(F.when(smaller, 1)).alias("smaller"))
 
 
@@ -96,7 +95,7 @@ _CRITICAL = f"1 / (1 + 0.25::DOUBLE * a * a * {_RS})"
 
 @query("critical_rate_curve", f"SELECT setting, D, round({_CRITICAL}, 12) AS rate FROM curve", _CURVE)
 def critical_rate_curve(spark, d):
-    return fixtures.rate_curve(spark).select("setting", "D", F.round(theory.critical_rate(A, FX, FY, D, 0.5), 12).alias("rate"))
+    return fixtures.rate_curve(spark).select("setting", "D", F.round(theory.critical_rate(F.col("a"), F.col("fx"), F.col("fy"), F.col("D"), 0.5), 12).alias("rate"))
 
 
 @query("advise_rate", f"SELECT x, y, round({_CRITICAL}, 9) AS rate, round(sqrt(49 / {_RS}) / a, 6) AS cv_at_2pct, least(fx, greatest(20, ceil({_CRITICAL} * fx)))::BIGINT AS sx, least(fy, greatest(20, ceil({_CRITICAL} * fy)))::BIGINT AS sy FROM four_published")
@@ -234,8 +233,8 @@ _GOLD = {
 
 def _rankings(spark, d, k: int):
     s = Setup(spark, d)
-    gold = s.exact.select("x", "y", F.round(measures.cosine(A, FX, FY), 9).alias("cosine"))
-    guess = s.samples.select("x", "y", F.round(measures.cosine(estimate.est_mle_approx(), FX, FY), 9).alias("cosine"))
+    gold = s.exact.select("x", "y", F.round(measures.cosine(F.col("a"), F.col("fx"), F.col("fy")), 9).alias("cosine"))
+    guess = s.samples.select("x", "y", F.round(measures.cosine(estimate.est_mle_approx(), F.col("fx"), F.col("fy")), 9).alias("cosine"))
     return ranking.top_pairs(gold, k), ranking.top_pairs(guess, k)
 
 
@@ -267,7 +266,7 @@ def top_pairs(spark, d):
 @query("top_neighbours", "SELECT term, rank, other, score FROM (SELECT term, other, score, row_number() OVER (PARTITION BY term ORDER BY score DESC, other)::BIGINT AS rank FROM (SELECT x AS term, y AS other, cosine AS score FROM guess UNION ALL SELECT y, x, cosine FROM guess)) WHERE rank <= 5", _GOLD)
 def top_neighbours(spark, d):
     s = Setup(spark, d)
-    scored = s.samples.select("x", "y", F.round(measures.cosine(estimate.est_mle_approx(), FX, FY), 9).alias("cosine"))
+    scored = s.samples.select("x", "y", F.round(measures.cosine(estimate.est_mle_approx(), F.col("fx"), F.col("fy")), 9).alias("cosine"))
     return ranking.top_neighbours(scored, 5)
 
 
@@ -319,7 +318,7 @@ def plan_cost(spark, d):
 
 @query("topk_depth", "SELECT x, y, CASE WHEN a > 0 THEN least(least(fx, fy), ceil(10::DOUBLE * least(fx, fy) / a)) END::DOUBLE AS depth FROM exact")
 def topk_depth(spark, d):
-    return Setup(spark, d).exact.select("x", "y", planner.read_depth(10, FX, FY, A).alias("depth"))
+    return Setup(spark, d).exact.select("x", "y", planner.read_depth(10, F.col("fx"), F.col("fy"), F.col("a")).alias("depth"))
 
 
 _SETS = [["and"], ["is"], ["of"], ["the"], ["and", "is"], ["and", "of"], ["is", "of"], ["of", "the"], ["and", "is", "of"], ["and", "of", "the"], ["and", "is", "of", "the"]]
