@@ -69,3 +69,15 @@ def running_before(df: DataFrame, keys: Sequence[str], group: str, order: Sequen
         match &= df[k].eqNullSafe(bases[f"_{k}"])
     within = Window.partitionBy(*keys, group).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     return df.withColumn("_within", F.coalesce(F.sum(value).over(within), F.lit(0))).join(bases, match).withColumn(out, F.col("_base") + F.col("_within")).select(*df.columns, out)
+
+
+def fewest(df: DataFrame, key: str, id_col: str, count: int, salts: int = 64) -> DataFrame:
+    """The `count` rows of each key whose ids hash lowest; ties go by id.
+
+    Ranked within salted parts of a key first, so a key with most of the rows is spread; at most salts * count rows of
+    a key then meet.
+    """
+    h = F.xxhash64(id_col)
+    part = Window.partitionBy(key, F.pmod(F.xxhash64(id_col, F.lit(1)), F.lit(salts))).orderBy(h, id_col)
+    some = df.withColumn("_rank", F.row_number().over(part)).where(F.col("_rank") <= count)
+    return some.withColumn("_rank", F.row_number().over(Window.partitionBy(key).orderBy(h, id_col))).where(F.col("_rank") <= count).drop("_rank")

@@ -30,10 +30,11 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cooccur import shipped
+from cooccur.llm.common import fewest
 
 #: Labelled texts of a class that training reads at most.
 PER_CLASS = 2000
@@ -261,8 +262,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Rat
     """Learn from the rows of labels given (doc_id, toxic) and the texts of their documents."""
     known = labels.where(labels["toxic"].isNotNull() & labels["doc_id"].isNotNull()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("label"))
     known = known.join(docs.select(F.col("doc_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    order = Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = known.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= per_class).select(F.col("doc_id").alias("_id"), "label")
+    chosen = fewest(known, "label", "doc_id", per_class).select(F.col("doc_id").alias("_id"), "label")
     # 2 * per_class rows: a bound that doesn't grow with the input
     texts = docs.join(F.broadcast(chosen), docs["doc_id"] == chosen["_id"]).select("_id", docs["text"].cast("string").alias("text"), "label")
     rows = texts.dropDuplicates(["_id"]).toArrow()
