@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from cooccur.llm.common import BLANKS, text_of
 
 #: Samples of a fingerprint; documents of a range; ranges at most.
-SAMPLES, RANGE, MOST_RANGES = 32, 2048, 1 << 14
+SAMPLES, RANGE, MOST_RANGES = 24, 1024, 1 << 14
 #: Fixed point of the value's logarithm: zero at -OFFSET, steps of 1 / SCALE; and bits of the sample's hash.
 OFFSET, SCALE, HASH_BITS = 96.0, float(1 << 24), 32
 _LOW = (1 << HASH_BITS) - 1
@@ -126,7 +126,7 @@ def ranged(docs: DataFrame, size: int = RANGE) -> DataFrame:
     # one row per range: a table of MOST_RANGES rows at most
     in_order = Window.orderBy("range")
     everything = in_order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    targets = firsts.select(F.col("first.doc_id").alias("_id"), F.col("first.tie").alias("_tie"), F.coalesce(F.lag("range").over(in_order), F.max("range").over(everything)).alias("to"))
+    targets = firsts.select(F.col("first.doc_id").alias("_id"), F.col("first.tie").alias("_tie"), F.coalesce(F.lag("range").over(in_order), F.max("range").over(everything), F.lit(0)).alias("to"))
     starts = rows.join(F.broadcast(targets), rows["doc_id"].eqNullSafe(F.col("_id")) & (rows["tie"] == F.col("_tie")))
     copies = starts.select("doc_id", "text", "tie", F.col("to").alias("range"), F.lit(True).alias("later")).dropDuplicates(["range"])
     return rows.select("doc_id", "text", "tie", "range", F.lit(False).alias("later")).unionByName(copies)
@@ -138,7 +138,9 @@ def edited_fingerprints(docs: DataFrame, count: int = SAMPLES, size: int = RANGE
     The edited text has the last half of its characters replaced by as many of the next document's first.
     """
     order = Window.partitionBy("range").orderBy("later", "doc_id", "tie")
-    dealt = ranged(docs, size).repartition("range")
+    # as many tasks as ranges, so that the words of a task's documents fit its memory
+    dealt = ranged(docs, size)
+    dealt = dealt.repartition(min(MOST_RANGES, max(1, -(-docs.count() // size))), "range")
     rows = dealt.withColumn("seq", F.row_number().over(order)).withColumn("_next", F.lead("text").over(order)).withColumn("n_chars", F.length("text").cast("long"))
     half = F.floor(F.col("n_chars") / 2).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), (F.col("n_chars") - half).cast("int")), F.substring(F.col("_next"), F.lit(1), half))
