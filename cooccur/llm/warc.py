@@ -98,7 +98,7 @@ def derivatives(pages: DataFrame) -> DataFrame:
     own = urn(F.col("record_type"), F.col("response_id"))
     return out.select(
         "page_id", "record_type", F.when(F.col("record_type") == "response", F.col("response_id")).otherwise(own).alias("record_id"), "refers_to", "target_uri", "date", "content_type",
-        F.octet_length("block").cast("long").alias("content_length"), digest(F.col("block")).alias("block_digest"), "payload_digest", "block",
+        F.octet_length("block").cast("long").alias("content_length"), F.when(F.col("record_type") == "response", F.col("payload_digest")).otherwise(digest(F.col("block"))).alias("block_digest"), "payload_digest", "block",
     )
 
 
