@@ -81,3 +81,18 @@ def fewest(df: DataFrame, key: str, id_col: str, count: int, salts: int = 64) ->
     part = Window.partitionBy(key, F.pmod(F.xxhash64(id_col, F.lit(1)), F.lit(salts))).orderBy(h, id_col)
     some = df.withColumn("_rank", F.row_number().over(part)).where(F.col("_rank") <= count)
     return some.withColumn("_rank", F.row_number().over(Window.partitionBy(key).orderBy(h, id_col))).where(F.col("_rank") <= count).drop("_rank")
+
+
+def one_row_each(docs: DataFrame, digest: Column, kept: DataFrame) -> DataFrame:
+    """A row of docs, with all its columns, for each row of kept: _id and _digest, the id and the digest of its text.
+
+    Null ids are equal. Of repeated rows the longest text stays. Rows meet by a hash of both, so copies with different
+    ids are spread, and no further exchange is needed for the repeated ones.
+    """
+    keyed = docs.withColumn("_own_digest", digest).withColumn("_own_id", docs["doc_id"].cast("long"))
+    keyed = keyed.withColumn("_key", F.xxhash64("_own_id", "_own_digest"))
+    asked = kept.select("_id", "_digest", F.xxhash64("_id", "_digest").alias("_asked"))
+    same = (F.col("_key") == F.col("_asked")) & F.col("_own_id").eqNullSafe(F.col("_id")) & (F.col("_own_digest") == F.col("_digest"))
+    found = keyed.join(asked, same, "left_semi")
+    repeated = Window.partitionBy("_key", "_own_id", "_own_digest").orderBy(F.length("text").desc_nulls_last())
+    return found.withColumn("_place", F.row_number().over(repeated)).where("_place = 1").select(*docs.columns)

@@ -265,9 +265,3 @@ def near_duplicates(docs: DataFrame, width: int = 4, budget: int = BUDGET, chunk
     linked = components(links(nodes.where("node is not null"), nodes.count(), budget, chunk))
     answer = nodes.join(linked, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return own.join(answer, "fp", "left").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
-
-
-def drop_near_duplicates(docs: DataFrame, width: int = 4, budget: int = BUDGET) -> DataFrame:
-    """One document of each component stays: the one whose id is the component's."""
-    kept = near_duplicates(docs, width, budget).where("doc_id = component_id").select(F.col("doc_id").alias("_keep")).distinct()
-    return docs.join(kept, docs["doc_id"].cast("long") == kept["_keep"], "left_semi")
