@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cooccur import shipped
-from cooccur.llm.common import text_of, without_blanks
+from cooccur.llm.common import one_row_each, text_of, without_blanks
 
 #: Bytes of content that a table may hold before it spills.
 TABLE_BYTES = 64 << 20
@@ -184,6 +184,6 @@ def exact_duplicates(docs: DataFrame, budget: int = TABLE_BYTES) -> DataFrame:
 
 
 def drop_exact_duplicates(docs: DataFrame, budget: int = TABLE_BYTES) -> DataFrame:
-    """The documents that stay, with all their columns."""
-    kept = exact_duplicates(docs, budget).where("kept").select(F.col("doc_id").alias("_keep")).distinct()
-    return docs.join(kept, docs["doc_id"].cast("long").eqNullSafe(kept["_keep"]), "left_semi")
+    """The documents that stay, one row for each text, with all their columns."""
+    digest = F.unhex(F.sha2(without_blanks(text_of(docs)).cast("binary"), 256))
+    return one_row_each(docs, digest, classes(docs, budget).select(F.col("keep_id").alias("_id"), F.col("digest").alias("_digest")))

@@ -176,6 +176,11 @@ def learned_from(docs: DataFrame) -> DataFrame:
 
 
 def keep_identified(docs: DataFrame, model: Model) -> DataFrame:
-    """The documents that are not rejected, with all their columns; rows without an id are judged together."""
-    rejected = identify(docs, model).where("rejected").select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(rejected, docs["doc_id"].cast("long").eqNullSafe(rejected["_id"]), "left_anti")
+    """The rows that are not rejected, with all their columns. Each is judged by itself, whatever its id."""
+    at = docs.columns.index("text")
+
+    def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array([not model.predict(x.as_py())[3] for x in batch.column(at).cast(pa.string())], type=pa.bool_()))
+
+    return shipped(docs).mapInArrow(mapped, docs.schema)

@@ -133,7 +133,8 @@ def positions(sized: DataFrame, plan: DataFrame) -> DataFrame:
     named = plan.select(F.col("source").alias("_source"), "rn", "source_size", "target")
     keyed = sized.join(named, sized["source"].eqNullSafe(named["_source"])).drop("_source")
     keyed = keyed.withColumn("key", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))).withColumn("part", F.substring("key", 1, 3))
-    return running_before(keyed, ["rn"], "part", ["key", "doc_id", "size"], "size", "off")
+    order = ["key", "doc_id", "size", *(c for c in ("digest",) if c in sized.columns)]
+    return running_before(keyed, ["rn"], "part", order, "size", "off")
 
 
 def takes(sized: DataFrame, block: int = BLOCK, slots: int = SLOTS, seed: int = SEED) -> DataFrame:
@@ -143,7 +144,7 @@ def takes(sized: DataFrame, block: int = BLOCK, slots: int = SLOTS, seed: int =
     pieces = positions(sized, plan).where("size > 0").withColumn("block", F.explode(F.expr(f"sequence(off div {block}, (off + size - 1) div {block})")))
     lo, hi = F.greatest(F.col("off") - F.col("block") * block, F.lit(0)), F.least(F.col("off") + F.col("size") - F.col("block") * block, F.lit(block))
     joined = pieces.join(taken, ["rn", "block"]).withColumn("n", F.greatest(F.lit(0), F.least(hi, F.col("take")) - lo)).withColumn("start", F.col("block") * block + lo - F.col("off"))
-    return joined.where("n > 0").select("doc_id", "source", "rn", "off", "size", "shard", "pass", "block", "start", "n")
+    return joined.where("n > 0").select("doc_id", "source", "rn", "off", "size", "shard", "pass", "block", "start", "n", *(c for c in ("digest",) if c in sized.columns))
 
 
 def mix(docs: DataFrame, block: int = BLOCK, slots: int = SLOTS, seed: int = SEED) -> DataFrame:
@@ -158,13 +159,21 @@ def mixed_documents(docs: DataFrame, block: int = BLOCK, slots: int = SLOTS, see
     """The mix as documents: for each pass that takes words of a document, a row with those words.
 
     A pass that takes the whole document repeats its text as it is; one that takes part of it joins the taken words by a
-    space, in order, and n_chars follows. All other columns stay.
+    space, in order, and n_chars follows. All other columns stay. A document is known by id, source and text; of rows that
+    repeat all three, each has its place in the stream and its passes, and the other columns come from one of them.
     """
-    parts = takes(cut(sizes(docs)), block, slots, seed)
-    by_pass = parts.groupBy(F.col("doc_id").alias("_id"), "pass", "size").agg(F.sum("n").alias("_n"), F.array_sort(F.collect_list(F.struct("start", "n"))).alias("_cuts"))
-    joined = docs.join(by_pass, docs["doc_id"].cast("long").eqNullSafe(by_pass["_id"]))
-    words = F.regexp_extract_all(docs["text"], F.lit(WORD), F.lit(0))
+    digest = F.unhex(F.md5(text_of(docs).cast("binary")))
+    sized = cut(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["source"].cast("string").alias("source"), words_in(text_of(docs)).alias("size"), digest.alias("digest")))
+    parts = takes(sized, block, slots, seed)
+    by_pass = parts.groupBy("digest", "rn", "off", "pass", "size").agg(F.first("doc_id").alias("_id"), F.first("source").alias("_source"), F.sum("n").alias("_n"), F.array_sort(F.collect_list(F.struct("start", "n"))).alias("_cuts"))
+    by_pass = by_pass.select("_id", "_source", "digest", "size", "_n", "_cuts", F.xxhash64("_id", "_source", "digest").alias("_asked"))
+    keyed = docs.withColumn("_own", F.struct(docs["doc_id"].cast("long").alias("id"), docs["source"].cast("string").alias("source"), digest.alias("digest")))
+    keyed = keyed.withColumn("_key", F.xxhash64("_own.id", "_own.source", "_own.digest"))
+    one = keyed.withColumn("_place", F.row_number().over(Window.partitionBy("_key", "_own").orderBy(F.lit(1)))).where("_place = 1")
+    same = (F.col("_key") == F.col("_asked")) & F.col("_own.id").eqNullSafe(F.col("_id")) & F.col("_own.source").eqNullSafe(F.col("_source")) & (F.col("_own.digest") == by_pass["digest"])
+    joined = one.join(by_pass, same)
+    words = F.regexp_extract_all(F.col("text"), F.lit(WORD), F.lit(0))
     some = F.array_join(F.flatten(F.transform("_cuts", lambda c: F.slice(words, (c["start"] + 1).cast("int"), c["n"].cast("int")))), " ")
-    text = F.when(F.col("_n") == F.col("size"), docs["text"]).otherwise(some)
-    out = {"text": text.alias("text"), "n_chars": F.length(text).cast(dict(docs.dtypes).get("n_chars", "bigint")).alias("n_chars")}
-    return joined.select(*(out.get(c, docs[c]) for c in docs.columns))
+    done = joined.withColumn("_text", F.when(F.col("_n") == F.col("size"), F.col("text")).otherwise(some))
+    out = {"text": F.col("_text").alias("text"), "n_chars": F.length("_text").cast(dict(docs.dtypes).get("n_chars", "bigint")).alias("n_chars")}
+    return done.select(*(out.get(c, F.col(c)) for c in docs.columns))

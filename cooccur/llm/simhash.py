@@ -261,7 +261,10 @@ def components(edges: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, width: int = 4, budget: int = BUDGET, chunk: int = CHUNK) -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable over links)."""
     own = cut(fingerprints(docs, width))
-    nodes = cut(own.groupBy("fp").agg(F.min("doc_id").alias("node")))
-    linked = components(links(nodes.where("node is not null"), nodes.count(), budget, chunk))
-    answer = nodes.join(linked, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
+    nodes = cut(own.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    # fingerprints are the nodes, so those of rows without an id link others too
+    linked = components(links(nodes.select("fp", F.col("fp").alias("node")), nodes.count(), budget, chunk))
+    member = nodes.join(linked, nodes["fp"] == linked["node"], "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
+    named = member.groupBy("component").agg(F.min("least").alias("component_id"))
+    answer = member.join(named, "component").select("fp", "component_id")
     return own.join(answer, "fp", "left").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
