@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from cooccur.llm.common import BLANKS, text_of
 
 #: Samples of a fingerprint; documents of a range; ranges at most.
-SAMPLES, RANGE, MOST_RANGES = 24, 1024, 1 << 14
+SAMPLES, RANGE, MOST_RANGES = 32, 1024, 1 << 14
 #: Fixed point of the value's logarithm: zero at -OFFSET, steps of 1 / SCALE; and bits of the sample's hash.
 OFFSET, SCALE, HASH_BITS = 96.0, float(1 << 24), 32
 _LOW = (1 << HASH_BITS) - 1
