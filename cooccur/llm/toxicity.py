@@ -40,7 +40,7 @@ from cooccur.llm.common import fewest
 PER_CLASS = 2000
 #: Characters of a gram, absolute discount, and how many observations the shared distribution weighs in a class.
 ORDER, DISCOUNT, PRIOR = 5, 0.75, 30.0
-#: Characters of a word, from its first, that contexts reach.
+#: Characters of a word that contexts hold from its first; later ones have the ORDER - 1 characters before them.
 LONGEST = 12
 #: Figures of a text that the calibration sees.
 FEATURES = 4
@@ -95,22 +95,31 @@ def _contexts(words: list[str]) -> np.ndarray:
 def _prefixes(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Hashes of each word's prefixes that end at each character, of the prefixes before it, and the words' indices.
 
-    Places from LONGEST on have no prefix of their own and are left out.
+    From place LONGEST on, the last ORDER - 1 characters stand for the prefix, so every character is in some gram.
     """
-    short = [f"{w} "[:LONGEST] for w in words]
-    lengths = np.fromiter(map(len, short), dtype=np.int64, count=len(short))
-    points = np.frombuffer("".join(short).encode("utf-32-le", "surrogatepass"), dtype="<u4").astype(np.uint64)
+    lengths = np.fromiter(map(len, words), dtype=np.int64, count=len(words)) + 1
+    points = np.frombuffer("".join(f"{w} " for w in words).encode("utf-32-le", "surrogatepass"), dtype="<u4").astype(np.uint64)
     starts = np.cumsum(lengths) - lengths
     ends, before = np.zeros(len(points), np.uint64), np.zeros(len(points), np.uint64)
     state = np.full(len(words), 1, dtype=np.uint64)
-    for k in range(int(lengths.max(initial=0))):
+
+    def after(x: np.ndarray, at: np.ndarray) -> np.ndarray:
+        mixed = (x ^ points[at]) * _MIX
+        return mixed ^ (mixed >> np.uint64(31))
+
+    for k in range(min(LONGEST, int(lengths.max(initial=0)))):
         on = lengths > k
         at = starts[on] + k
         before[at] = state[on]
-        mixed = (state[on] ^ points[at]) * _MIX
-        state[on] = mixed ^ (mixed >> np.uint64(31))
+        state[on] = after(state[on], at)
         ends[at] = state[on]
-    return ends, before, np.repeat(np.arange(len(words)), lengths)
+    owner = np.repeat(np.arange(len(words)), lengths)
+    late = np.flatnonzero(np.arange(len(points)) - starts[owner] >= LONGEST)
+    context = np.full(len(late), 2, dtype=np.uint64)
+    for back in range(ORDER - 1, 0, -1):
+        context = after(context, late - back)
+    before[late], ends[late] = context, after(context, late)
+    return ends, before, owner
 
 
 @dataclass
@@ -195,14 +204,12 @@ def fit_ratios(toxic: Counter, ordinary: Counter) -> Ratios:
         return nothing_known()
     counts = np.array([[c[w] for w in words] for c in (toxic, ordinary)], dtype=np.float64)
     lower = _shared(words, counts.sum(axis=0))
-    long, _, owner = _prefixes(words)
-    whole = np.fromiter((len(w) + 1 for w in words), dtype=np.int64, count=len(words))
-    kept = np.arange(len(lower)) - np.repeat(np.cumsum(whole) - whole, whole) < LONGEST
+    long, contexts, owner = _prefixes(words)
     keys, at, inverse = np.unique(long, return_index=True, return_inverse=True)
-    names, group = np.unique(_prefixes(words)[1][at], return_inverse=True)
+    names, group = np.unique(contexts[at], return_inverse=True)
     both = np.bincount(inverse, weights=counts.sum(axis=0)[owner])
     total, types = np.bincount(group, weights=both)[group], np.bincount(group)[group]
-    shared = np.maximum(both - DISCOUNT, 0) / total + DISCOUNT * types / total * lower[kept][at]
+    shared = np.maximum(both - DISCOUNT, 0) / total + DISCOUNT * types / total * lower[at]
     logs, weights = [], []
     for c in counts:
         own = np.bincount(inverse, weights=c[owner])
