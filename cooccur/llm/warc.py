@@ -73,6 +73,13 @@ def source_type(headers: Column) -> Column:
     return F.when(headers.isNull() | (named == ""), F.lit("text/html")).otherwise(named)
 
 
+def header_fields(headers: Column) -> Column:
+    """Status line and source headers as fields, one a line in order, folded lines joined; null without them."""
+    listed = F.split(F.regexp_replace(headers, r"\r\n[ \t]+", " "), CRLF)
+    named = F.transform(F.slice(listed, 2, F.size(listed)), lambda h: F.concat(F.lit("source-header-"), h))
+    return F.concat_ws(CRLF, F.concat(F.lit("source-status: "), F.element_at(listed, 1)), named)
+
+
 def derivatives(pages: DataFrame) -> DataFrame:
     """page_id, record_type, record_id, refers_to, target_uri, date, content_type, content_length, block_digest, payload_digest, block."""
     rows = responses(pages).withColumn("text", plain_text(F.col("payload")))
@@ -82,6 +89,7 @@ def derivatives(pages: DataFrame) -> DataFrame:
     lines = [
         F.concat(F.lit("title: "), title), F.concat(F.lit("language: "), lang), F.concat(F.lit("outlinks: "), links), F.concat(F.lit("source-content-type: "), source_type(F.col("source_headers"))),
         F.concat(F.lit("source-digest: "), F.col("payload_digest")), F.concat(F.lit("source-uri: "), F.col("target_uri")),
+        F.when(F.col("source_headers").isNotNull(), header_fields(F.col("source_headers"))),
     ]
     rows = rows.withColumn("fields", F.concat(F.concat_ws(CRLF, *lines), F.lit(CRLF)))
 
