@@ -71,16 +71,26 @@ def running_before(df: DataFrame, keys: Sequence[str], group: str, order: Sequen
     return df.withColumn("_within", F.coalesce(F.sum(value).over(within), F.lit(0))).join(bases, match).withColumn(out, F.col("_base") + F.col("_within")).select(*df.columns, out)
 
 
-def fewest(df: DataFrame, key: str, id_col: str, count: int, salts: int = 64) -> DataFrame:
-    """The `count` rows of each key whose ids hash lowest; ties go by id.
+def lowest_hashes(df: DataFrame, key: str, id_col: str, count: int) -> DataFrame:
+    """The rows of each key (no nulls) whose ids hash among the `count` lowest of that key's rows.
 
-    Ranked within salted parts of a key first, so a key with most of the rows is spread; at most salts * count rows of
-    a key then meet.
+    Rows of a key are counted first, by partial sums; the count gives a threshold that about `count` of its rows stay
+    below, and only those are ranked. What is ranked fixes the exact cut of each key, by which the rows are filtered
+    where they are. So nothing but counts and about `count` ids of a key is ever shuffled, however many rows it has.
     """
-    h = F.xxhash64(id_col)
-    part = Window.partitionBy(key, F.pmod(F.xxhash64(id_col, F.lit(1)), F.lit(salts))).orderBy(h, id_col)
-    some = df.withColumn("_rank", F.row_number().over(part)).where(F.col("_rank") <= count)
-    return some.withColumn("_rank", F.row_number().over(Window.partitionBy(key).orderBy(h, id_col))).where(F.col("_rank") <= count).drop("_rank")
+    h = F.shiftrightunsigned(F.xxhash64(F.col(id_col), F.lit(17)), 1)
+    keys = cut(df.groupBy(F.col(key).alias("_key")).agg(F.count("*").alias("_n")))
+    # more than `count` by eight standard deviations, so that no key falls short
+    limit = (F.lit(count + 8 * count**0.5 + 64) / F.col("_n") * float(1 << 63)).alias("_limit")
+    near = df.select(F.col(key).alias("_own"), h.alias("_h")).join(_small(keys.select("_key", limit)), F.col("_own") == F.col("_key")).where(F.col("_h").cast("double") <= F.col("_limit"))
+    ranked = near.withColumn("_rank", F.row_number().over(Window.partitionBy("_key").orderBy("_h"))).where(F.col("_rank") <= count)
+    cuts = cut(ranked.groupBy("_key").agg(F.max("_h").alias("_cut")))
+    return df.join(_small(cuts), df[key] == cuts["_key"]).where(h <= F.col("_cut")).select(*df.columns)
+
+
+def _small(df: DataFrame, most: int = 1 << 14) -> DataFrame:
+    """A written table, to be broadcast if it has few rows and else joined as Spark sees fit."""
+    return F.broadcast(df) if df.count() <= most else df
 
 
 def one_row_each(docs: DataFrame, digest: Column, kept: DataFrame) -> DataFrame:

@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cooccur import shipped
-from cooccur.llm.common import fewest, remainder
+from cooccur.llm.common import lowest_hashes, remainder
 
 UNKNOWN = "und"
 #: Hash buckets of n-grams, as a power of two.
@@ -138,9 +138,7 @@ def fit(rows: list[tuple[str, list[int], list[int]]], centroids: int = CENTROIDS
 def train(docs: DataFrame, per_language: int = PER_LANGUAGE, centroids: int = CENTROIDS) -> Model:
     """Learn from all rows given: text and lang of at most per_language rows of each language."""
     labelled = docs.where(docs["lang"].isNotNull() & docs["text"].isNotNull() & docs["doc_id"].isNotNull())
-    chosen = fewest(labelled.select("lang", "doc_id"), "lang", "doc_id", per_language).select(F.col("doc_id").alias("_id")).distinct()
-    # per_language ids a language: a bound that doesn't grow with the rows
-    texts = labelled.join(F.broadcast(chosen), labelled["doc_id"] == chosen["_id"], "left_semi").select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
+    texts = lowest_hashes(labelled, "lang", "doc_id", per_language).select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

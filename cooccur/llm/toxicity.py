@@ -1,16 +1,24 @@
 """Toxicity by class-conditional Kneser-Ney models (operator 7).
 
-Two character models of the words, one of toxic and one of ordinary texts, give
-every word a log-likelihood ratio. Each model discounts its own counts and backs
-off to one Kneser-Ney distribution that the counts of both classes share, so an
-expression that is rare in a class gets nearly the same probability from both.
-A character that neither class has after its context leaves only the ratio of
-the two backoff weights; so ratios of grams and of weights are all that is kept.
-
-A text's evidence is normalised by length: the mean ratio of its words, the
-strong ratios' excess by length and in the densest window of words, which a long
-text doesn't dilute, beside the excess in all. A logistic calibration, fitted on
-texts that its models haven't seen, turns these into a score.
+Two models of words, one of toxic and one of ordinary texts, give every word a
+log-likelihood. Each is interpolated over three levels, discounting its own
+counts: a word's characters given all those before them; characters given the
+ORDER - 1 before them, at every place of every word; and, below, one Kneser-Ney
+distribution of characters that the counts of both classes share. So an
+expression that is rare in a class gets nearly the same probability from both,
+and words never seen are told apart by the character sequences in them. A word
+counts as often as it has different words before it. What neither class has seen
+after its context leaves only the ratio of the two backoff weights to the level
+below, so ratios of grams and of weights are all that is kept.
+
+A level for pairs of words was tried and made errors more frequent in cross-
+validation, so an expression of several words is known by its words.
+
+The score compares the two log-likelihoods normalised by length: their mean
+difference a word; and, as a long text dilutes that, the part of it that is due
+to words where the classes differ decisively, by length and in the WINDOW words
+where it is largest. A logistic calibration of the three, fitted on texts that
+its models haven't seen, turns them into a probability.
 
 Training reads at most `per_class` labelled texts of each class, whole, chosen
 by a hash of the id. Scoring is one pass without a shuffle.
@@ -18,7 +26,8 @@ by a hash of the id. Scoring is one pass without a shuffle.
 Defined cases: null or wordless texts get the score of no evidence; a null label
 isn't learned from; an id with several labels counts as toxic if one says so;
 without both classes every score is the share of toxic labels (0 if there are
-none); repeated rows are scored alike; other columns are ignored.
+none); repeated rows are scored alike; an empty table gives no rows; other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -34,17 +43,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cooccur import shipped
-from cooccur.llm.common import fewest
+from cooccur.llm.common import lowest_hashes
 
 #: Labelled texts of a class that training reads at most.
 PER_CLASS = 2000
-#: Characters of a gram, absolute discount, and how many observations the shared distribution weighs in a class.
-ORDER, DISCOUNT, PRIOR = 5, 0.75, 30.0
-#: Characters of a word that contexts hold from its first; later ones have the ORDER - 1 characters before them.
-LONGEST = 12
+#: Characters of a gram, absolute discount, and how many observations the level below weighs in a class: of characters
+#: after ORDER - 1 others, and after all of the word's.
+ORDER, DISCOUNT, PLACE_PRIOR, PRIOR = 5, 0.75, 3000.0, 30.0
+#: Characters of a word that contexts of the second level hold from its first; later ones have the ORDER - 1 characters before them.
+LONGEST = 24
 #: Figures of a text that the calibration sees.
-FEATURES = 4
-#: A word's ratio beyond this is strong evidence; the part beyond it is its excess.
+FEATURES = 3
+#: A word's ratio beyond this is decisive; the part beyond it is its excess.
 STRONG = 1.5
 #: Words of a window, and words that a worker remembers.
 WINDOW, REMEMBERED = 40, 1 << 20
@@ -122,12 +132,29 @@ def _prefixes(words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return ends, before, owner
 
 
+Table = tuple[np.ndarray, np.ndarray]
+_NONE: Table = (np.zeros(0, np.uint64), np.zeros(0))
+
+
+@dataclass
+class Level:
+    """Log ratios of grams seen in either class, and of the backoff weights of contexts seen; keys ascending."""
+
+    grams: Table = _NONE
+    contexts: Table = _NONE
+
+    def ratios(self, grams: np.ndarray, contexts: np.ndarray, below: np.ndarray) -> np.ndarray:
+        seen, value = _get(*self.grams, grams)
+        _, weight = _get(*self.contexts, contexts)
+        return np.where(seen, value, weight + below)
+
+
 @dataclass
 class Ratios:
-    """Log-likelihood ratios: of grams seen in either class, and of the backoff weights of contexts seen."""
+    """Log-likelihood ratios of the two classes at each level."""
 
-    grams: tuple[np.ndarray, np.ndarray]
-    contexts: tuple[np.ndarray, np.ndarray]
+    characters: Level = field(default_factory=Level)
+    prefixes: Level = field(default_factory=Level)
     weights: np.ndarray = field(default_factory=lambda: np.zeros(1 + FEATURES))
     scale: np.ndarray = field(default_factory=lambda: np.ones(FEATURES))
     memory: dict[str, float] = field(default_factory=dict)
@@ -136,15 +163,16 @@ class Ratios:
         return self.__dict__ | {"memory": {}}
 
     def words(self, words: list[str]) -> np.ndarray:
-        """Ratio of each word: the sum over its characters; unseen ones have the ratio of their context's weights."""
-        grams, contexts, owner = _prefixes(words)
-        seen, value = _get(*self.grams, grams)
-        _, weight = _get(*self.contexts, contexts)
-        return np.bincount(owner, weights=np.where(seen, value, weight), minlength=len(words))
-
-    def evidence(self, texts: list[str | None]) -> np.ndarray:
-        """Of each text: mean ratio of its words; logarithms of the excess in all and by length; excess of the densest window."""
-        lists = [words_of(t) for t in texts]
+        """Ratio of each word by itself: the sum over its characters."""
+        if not words:
+            return np.zeros(0)
+        grams, _ = _grams(words)
+        ends, before, owner = _prefixes(words)
+        lower = self.characters.ratios(grams[-1], _contexts(words)[-1], np.zeros(len(ends)))
+        return np.bincount(owner, weights=self.prefixes.ratios(ends, before, lower), minlength=len(words))
+
+    def tokens(self, lists: list[list[str]]) -> list[np.ndarray]:
+        """Ratio of every word of the lists."""
         new = {w for ws in lists for w in ws} - self.memory.keys()
         if len(self.memory) + len(new) > REMEMBERED:
             self.memory.clear()
@@ -153,13 +181,16 @@ class Ratios:
         for k in range(0, len(ordered), 1 << 16):
             part = ordered[k : k + (1 << 16)]
             self.memory.update(zip(part, self.words(part).tolist(), strict=True))
+        return [np.fromiter(map(self.memory.__getitem__, ws), dtype=np.float64, count=len(ws)) for ws in lists]
+
+    def evidence(self, texts: list[str | None]) -> np.ndarray:
+        """Of each text, the mean ratio of its words; the excess of decisive ones by length; the mean excess of its densest WINDOW words."""
         out = np.zeros((len(texts), FEATURES))
-        for row, ws in zip(out, lists, strict=True):
-            if ws:
-                ratios = np.fromiter(map(self.memory.__getitem__, ws), dtype=np.float64, count=len(ws))
-                sums = np.concatenate(([0.0], np.cumsum(np.maximum(ratios - STRONG, 0))))
-                width = min(WINDOW, len(ws))
-                row[:] = ratios.mean(), np.log1p(sums[-1]), np.log1p(100 * sums[-1] / len(ws)), (sums[width:] - sums[:-width]).max() / WINDOW
+        for row, own in zip(out, self.tokens([words_of(t) for t in texts]), strict=True):
+            if len(own):
+                sums = np.concatenate(([0.0], np.cumsum(np.maximum(own - STRONG, 0))))
+                width = min(WINDOW, len(own))
+                row[:] = own.mean(), np.log1p(100 * sums[-1] / len(own)), (sums[width:] - sums[:-width]).max() / WINDOW
         return out
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
@@ -197,32 +228,43 @@ def _shared(words: list[str], counts: np.ndarray) -> np.ndarray:
     return p
 
 
+def _level(grams: np.ndarray, contexts: np.ndarray, counts: np.ndarray, below: np.ndarray, prior: float) -> tuple[Level, np.ndarray, np.ndarray]:
+    """A level of both classes' models from grams and their contexts (hashes) with counts and the level below's
+    probabilities (one row per class): its ratios, the probabilities of the distinct grams, and the grams' indices."""
+    keys, at, inverse = np.unique(grams, return_index=True, return_inverse=True)
+    names, group = np.unique(contexts[at], return_inverse=True)
+    logs, weights = [], []
+    for c, lower in zip(counts, below, strict=True):
+        own = np.bincount(inverse, weights=c, minlength=len(keys))
+        total, types = np.bincount(group, weights=own), np.bincount(group, weights=own > 0)
+        weight = (DISCOUNT * types + prior) / (total + prior)
+        logs.append(np.log(np.maximum(own - DISCOUNT, 0) / (total + prior)[group] + weight[group] * lower[at]))
+        weights.append(np.log(weight))
+    return Level((keys, logs[0] - logs[1]), (names, weights[0] - weights[1])), np.exp(logs), inverse
+
+
+def kinds_before(texts: list[list[str]]) -> Counter:
+    """Of each word, how many different words (or the beginning) come before it."""
+    return Counter(w for _, w in {pair for ws in texts for pair in zip([""] + ws, ws, strict=False)})
+
+
 def fit_ratios(toxic: Counter, ordinary: Counter) -> Ratios:
-    """Models of two bags of words, as ratios."""
+    """Both classes' models from counts of words, as ratios."""
     words = sorted(toxic.keys() | ordinary.keys())
     if not words:
         return nothing_known()
     counts = np.array([[c[w] for w in words] for c in (toxic, ordinary)], dtype=np.float64)
-    lower = _shared(words, counts.sum(axis=0))
-    long, contexts, owner = _prefixes(words)
-    keys, at, inverse = np.unique(long, return_index=True, return_inverse=True)
-    names, group = np.unique(contexts[at], return_inverse=True)
-    both = np.bincount(inverse, weights=counts.sum(axis=0)[owner])
-    total, types = np.bincount(group, weights=both)[group], np.bincount(group)[group]
-    shared = np.maximum(both - DISCOUNT, 0) / total + DISCOUNT * types / total * lower[at]
-    logs, weights = [], []
-    for c in counts:
-        own = np.bincount(inverse, weights=c[owner])
-        total, types = np.bincount(group, weights=own), np.bincount(group, weights=own > 0)
-        weight = (DISCOUNT * types + PRIOR) / (total + PRIOR)
-        logs.append(np.log(np.maximum(own - DISCOUNT, 0) / (total + PRIOR)[group] + weight[group] * shared))
-        weights.append(np.log(weight))
-    return Ratios((keys, logs[0] - logs[1]), (names, weights[0] - weights[1]))
+    grams, owner = _grams(words)
+    shared = _shared(words, counts.sum(axis=0))
+    characters, p, inverse = _level(grams[-1], _contexts(words)[-1], counts[:, owner], np.stack([shared, shared]), PLACE_PRIOR)
+    ends, before, _ = _prefixes(words)
+    prefixes, _, _ = _level(ends, before, counts[:, owner], p[:, inverse], PRIOR)
+    return Ratios(characters, prefixes)
 
 
 def nothing_known() -> Ratios:
     """A model that knows nothing."""
-    return Ratios((np.zeros(0, np.uint64), np.zeros(0)), (np.zeros(0, np.uint64), np.zeros(0)))
+    return Ratios()
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1e-2, rounds: int = 50) -> np.ndarray:
@@ -241,13 +283,13 @@ def _logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1e-2, rounds: int =
 def fit(rows: list[tuple[str | None, int]]) -> Ratios:
     """rows: text and label of each text, in any order."""
     rows = sorted((t or "", int(y)) for t, y in rows)
-    parts = [Counter(), Counter()], [Counter(), Counter()]
+    parts: tuple[tuple[list, list], tuple[list, list]] = ([], []), ([], [])
     held = []
     for k, (text, label) in enumerate(rows):
-        words = Counter(words_of(text))
-        parts[0][label].update(words)
+        words = words_of(text)
+        parts[0][label].append(words)
         if k % CALIBRATION:
-            parts[1][label].update(words)
+            parts[1][label].append(words)
         else:
             held.append((text, label))
     labels = [y for _, y in rows]
@@ -255,7 +297,7 @@ def fit(rows: list[tuple[str | None, int]]) -> Ratios:
         constant = nothing_known()
         constant.weights[0] = 30.0 if labels and labels[0] else -30.0
         return constant
-    model, partial = fit_ratios(parts[0][1], parts[0][0]), fit_ratios(parts[1][1], parts[1][0])
+    model, partial = fit_ratios(*map(kinds_before, (parts[0][1], parts[0][0]))), fit_ratios(*map(kinds_before, (parts[1][1], parts[1][0])))
     x, y = partial.evidence([t for t, _ in held]), np.array([y for _, y in held], dtype=float)
     scale = 1 / np.maximum(np.abs(x).max(axis=0), 1e-9)
     if len(set(y.tolist())) == 2:
@@ -269,8 +311,8 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Rat
     """Learn from the rows of labels given (doc_id, toxic) and the texts of their documents."""
     known = labels.where(labels["toxic"].isNotNull() & labels["doc_id"].isNotNull()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("label"))
     known = known.join(docs.select(F.col("doc_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    chosen = fewest(known, "label", "doc_id", per_class).select(F.col("doc_id").alias("_id"), "label")
     # 2 * per_class rows: a bound that doesn't grow with the input
+    chosen = lowest_hashes(known, "label", "doc_id", per_class).select(F.col("doc_id").alias("_id"), "label")
     texts = docs.join(F.broadcast(chosen), docs["doc_id"] == chosen["_id"]).select("_id", docs["text"].cast("string").alias("text"), "label")
     rows = texts.dropDuplicates(["_id"]).toArrow()
     return fit(list(zip(rows.column("text").to_pylist(), rows.column("label").to_pylist(), strict=True)))
