@@ -41,7 +41,7 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return warc.derivatives(spark.read.parquet(f"{sf_dir}/pages.parquet")).drop("block", "date")
+    return warc.derivatives(spark.read.parquet(f"{sf_dir}/pages.parquet")).drop("date", "http_headers")
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,15 +74,16 @@ def _sql_replace(x: str, pattern: str, by: str) -> str:
 
 
 def _sql_decoded(x: str) -> str:
-    for entity, char in warc.ENTITIES:
-        x = f"replace({x}, '{entity}', '{char.replace(chr(39), 2 * chr(39))}')" if entity != "&#39;" else f"replace({x}, '&#39;', chr(39))"
-    return x
+    quoted = lambda t: "'" + t.replace("'", "''") + "'"
+    known = "MAP {" + ", ".join(f"{quoted(k)}: {quoted(v)}" for k, v in warc.NAMED.items()) + "}"
+    code = "CASE WHEN r[1:1] = '#' AND lower(r[2:2]) = 'x' THEN ('0x' || r[3:])::BIGINT WHEN r[1:1] = '#' THEN r[2:]::BIGINT END"
+    char = f"CASE WHEN r = '' THEN NULL WHEN r[1:1] <> '#' THEN {known}[r] WHEN ({code}) BETWEEN 1 AND 55295 OR ({code}) BETWEEN 57344 AND 1114111 THEN chr(({code})::INTEGER) END"
+    found = f"(SELECT CASE WHEN c IS NULL THEN '&' || q ELSE c || q[length(r) + 2:] END FROM (SELECT q, r, {char} AS c FROM (SELECT p AS q, regexp_extract(p, '{warc.REFERENCE}', 1) AS r)))"
+    return f"(SELECT s[1] || coalesce((SELECT string_agg({found}, '' ORDER BY k) FROM (SELECT unnest(s[2:]) AS p, generate_subscripts(s[2:], 1) AS k)), '') FROM (SELECT string_split({x}, '&') AS s))"
 
 
 def _sql_text(x: str) -> str:
-    for name in warc.HIDDEN:
-        x = _sql_replace(x, rf"(?is)<{name}\b.*?</{name}\s*>", "' '")
-    x = _sql_replace(_sql_replace(x, "(?s)<!--.*?-->", "' '"), r"[ \t\r\n\f]+", "' '")
+    x = _sql_replace(_sql_replace(x, warc.UNSEEN, "' '"), r"[ \t\r\n\f]+", "' '")
     x = _sql_decoded(_sql_replace(_sql_replace(x, rf"(?i)</?(?:{warc.BREAKS})\b[^>]*>", "chr(10)"), "<[^>]*>?", "''"))
     return _sql_replace(_sql_replace(_sql_replace(x, r"[ \t]+", "' '"), r" ?\n[ \n]*", "chr(10)"), r"^[ \n]+|[ \n]+$", "''")
 
@@ -105,7 +106,7 @@ _WARC = rf"""
             || 'source-content-type: text/html' || {_END} || 'source-digest: ' || payload_digest || {_END} || 'source-uri: ' || target_uri || {_END} FROM named
         UNION ALL
         SELECT *, 'conversion', {_sql_urn("'conversion|' || response_id")}, response_id, 'text/plain', {_sql_text("payload")} FROM named)
-    SELECT page_id, record_type, record_id, refers_to, target_uri, content_type, strlen(block)::BIGINT AS content_length, 'sha256:' || sha256(block) AS block_digest, payload_digest FROM blocks"""
+    SELECT page_id, record_type, record_id, refers_to, target_uri, content_type, strlen(block)::BIGINT AS content_length, 'sha256:' || sha256(block) AS block_digest, payload_digest, block FROM blocks"""
 
 ORACLE_SQL = {
     "op2_mix_sources": f"""

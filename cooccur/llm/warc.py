@@ -1,44 +1,68 @@
 """Derivatives of web archive responses (operator 8): linked metadata and plain-text conversion records.
 
 Every response gets a record of its own and two derivatives that name it in
-WARC-Refers-To and carry its target, date, headers' content type and payload
-digest: metadata (title, language, links, source headers) and a plain-text
-conversion. Identifiers are made of what they identify, so a task that runs
-twice writes the same records. All of it is one projection over the pages: no
-shuffle, no Python.
+WARC-Refers-To and carry its target, date and payload digest: metadata (title,
+language, links, source headers) and a plain-text conversion. Identifiers are
+made of what they identify, so a task that runs twice writes the same records.
+All of it is one projection over the pages: no shuffle, no Python.
+
+In the frame, `block` is a response's payload and `http_headers` its header
+block, if it came with one. Files hold both: a response record's block is the
+header block and the payload, with a digest of its own, and a payload without
+headers is a resource record.
 
 Defined cases: a null page is an empty payload, a null address an empty one; a
 payload that starts with an HTTP status line loses its header block, which
 becomes the source headers; unclosed tags at the end of a page are dropped with
-the text after them; repeated rows give the same records again; other columns
-are ignored, but for `date`, which is kept if there is one.
+the text after them; character references are decoded once, unknown ones and
+those without a semicolon stay as they are; repeated rows give the same records
+again; an empty table gives none; other columns are ignored, but for `date`,
+which is kept if there is one.
 """
 
 from __future__ import annotations
 
+from html.entities import name2codepoint
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Elements whose contents are no text, tags that end a line, and entities, the ampersand last (fixed values).
+#: Elements whose contents are no text, and tags that end a line (fixed values).
 HIDDEN = ("script", "style", "noscript", "template")
 BREAKS = "p|div|br|li|ul|ol|nav|article|section|header|footer|aside|main|table|tr|td|th|h1|h2|h3|h4|h5|h6|title|head|body|html|blockquote|pre|form|hr"
-ENTITIES = (("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&#39;", "'"), ("&nbsp;", " "), ("&copy;", "©"), ("&middot;", "·"), ("&amp;", "&"))
+#: Contents that are no text, with comments, in one pattern.
+UNSEEN = "(?is)" + "|".join([*(rf"<{name}\b.*?</{name}\s*>" for name in HIDDEN), "<!--.*?-->"])
+#: Named character references of the standard library's table; a blank that doesn't break is a blank.
+NAMED = {name: chr(code) for name, code in name2codepoint.items()} | {"apos": "'", "nbsp": " "}
+REFERENCE = "^(#[0-9]{1,7}|#[xX][0-9A-Fa-f]{1,6}|[A-Za-z][A-Za-z0-9]{1,31});"
 CRLF = "\r\n"
 VERSION = "WARC/1.1"
 
 
+def _character(name: Column, known: Column) -> Column:
+    """The character that a reference names, null if there is none. known: map of the named ones."""
+    code = F.when(name.rlike("^#[0-9]"), F.substring(name, F.lit(2), F.length(name)).cast("int")).when(name.rlike("^#[xX]"), F.conv(F.substring(name, F.lit(3), F.length(name)), 16, 10).cast("int"))
+    valid = code.between(1, 0xD7FF) | code.between(0xE000, 0x10FFFF)
+    return F.when(valid, F.decode(F.unhex(F.lpad(F.hex(code), 8, "0")), "UTF-32")).when(~F.startswith(name, F.lit("#")), F.try_element_at(known, name))
+
+
 def decoded(text: Column) -> Column:
-    for entity, char in ENTITIES:
-        text = F.replace(text, F.lit(entity), F.lit(char))
-    return text
+    """The text with its character references decoded, each once."""
+    known = F.create_map(*(F.lit(x) for pair in NAMED.items() for x in pair))
+    parts = F.split(text, "&")
+
+    def one(part: Column) -> Column:
+        name = F.regexp_extract(part, REFERENCE, 1)
+        char = _character(name, known)
+        return F.when((name != "") & char.isNotNull(), F.concat(char, F.substring(part, F.length(name) + 2, F.length(part)))).otherwise(F.concat(F.lit("&"), part))
+
+    rest = F.array_join(F.transform(F.slice(parts, 2, F.size(parts)), one), "")
+    return F.when(F.contains(text, F.lit("&")), F.concat(F.element_at(parts, 1), rest)).otherwise(text)
 
 
 def plain_text(html: Column) -> Column:
     """Visible text, a line for each block."""
-    for name in HIDDEN:
-        html = F.regexp_replace(html, rf"(?is)<{name}\b.*?</{name}\s*>", " ")
-    html = F.regexp_replace(html, r"(?s)<!--.*?-->", " ")
-    html = F.regexp_replace(html, r"[ \t\r\n\f]+", " ")
+    html = F.regexp_replace(F.regexp_replace(html, UNSEEN, " "), r"[ \t\r\n\f]+", " ")
     html = F.regexp_replace(html, rf"(?i)</?(?:{BREAKS})\b[^>]*>", "\n")
     text = decoded(F.regexp_replace(html, r"<[^>]*>?", ""))
     text = F.regexp_replace(F.regexp_replace(text, r"[ \t]+", " "), r" ?\n[ \n]*", "\n")
@@ -81,7 +105,7 @@ def header_fields(headers: Column) -> Column:
 
 
 def derivatives(pages: DataFrame) -> DataFrame:
-    """page_id, record_type, record_id, refers_to, target_uri, date, content_type, content_length, block_digest, payload_digest, block."""
+    """page_id, record_type, record_id, refers_to, target_uri, date, content_type, content_length, block_digest, payload_digest (of the response), http_headers, block."""
     rows = responses(pages).withColumn("text", plain_text(F.col("payload")))
     title = F.trim(decoded(F.regexp_replace(F.regexp_extract("payload", r"(?is)<title[^>]*>(.*?)</title", 1), r"[ \t\r\n\f]+", " ")))
     lang = F.regexp_extract("payload", r"(?i)<html[^>]*\blang=\"([^\"]*)\"", 1)
@@ -102,11 +126,12 @@ def derivatives(pages: DataFrame) -> DataFrame:
         record("metadata", F.lit("application/warc-fields"), F.col("fields"), F.col("response_id")),
         record("conversion", F.lit("text/plain"), F.col("text"), F.col("response_id")),
     )
-    out = rows.select("page_id", "target_uri", "date", "payload_digest", "response_id", F.inline(kinds))
+    out = rows.select("page_id", "target_uri", "date", "payload_digest", "response_id", "source_headers", F.inline(kinds))
     own = urn(F.col("record_type"), F.col("response_id"))
     return out.select(
         "page_id", "record_type", F.when(F.col("record_type") == "response", F.col("response_id")).otherwise(own).alias("record_id"), "refers_to", "target_uri", "date", "content_type",
-        F.octet_length("block").cast("long").alias("content_length"), F.when(F.col("record_type") == "response", F.col("payload_digest")).otherwise(digest(F.col("block"))).alias("block_digest"), "payload_digest", "block",
+        F.octet_length("block").cast("long").alias("content_length"), F.when(F.col("record_type") == "response", F.col("payload_digest")).otherwise(digest(F.col("block"))).alias("block_digest"), "payload_digest",
+        F.when(F.col("record_type") == "response", F.col("source_headers")).alias("http_headers"), "block",
     )
 
 
@@ -115,11 +140,15 @@ def serialised(records: DataFrame) -> DataFrame:
     def line(name: str, value: Column) -> Column:
         return F.concat(F.lit(f"{name}: "), value, F.lit(CRLF))  # null without a value, which concat_ws leaves out
 
+    own, with_headers = F.col("record_type") == "response", F.col("http_headers").isNotNull()
+    rows = records.withColumn("_body", F.when(with_headers, F.concat("http_headers", F.lit(CRLF * 2), "block")).otherwise(F.col("block")))
     head = F.concat_ws(
-        "", F.lit(VERSION + CRLF), line("WARC-Type", F.col("record_type")), line("WARC-Record-ID", F.col("record_id")), line("WARC-Refers-To", F.col("refers_to")), line("WARC-Target-URI", F.col("target_uri")), line("WARC-Date", F.col("date")),
-        line("WARC-Block-Digest", F.col("block_digest")), line("WARC-Payload-Digest", F.col("payload_digest")), line("Content-Type", F.col("content_type")), line("Content-Length", F.col("content_length").cast("string")),
+        "", F.lit(VERSION + CRLF), line("WARC-Type", F.when(own & ~with_headers, F.lit("resource")).otherwise(F.col("record_type"))), line("WARC-Record-ID", F.col("record_id")), line("WARC-Refers-To", F.col("refers_to")),
+        line("WARC-Target-URI", F.col("target_uri")), line("WARC-Date", F.col("date")), line("WARC-Block-Digest", F.when(with_headers, digest(F.col("_body"))).otherwise(F.col("block_digest"))),
+        line("WARC-Payload-Digest", F.when(own, F.col("payload_digest"))), line("WARC-Source-Payload-Digest", F.when(~own, F.col("payload_digest"))),
+        line("Content-Type", F.when(with_headers, F.lit("application/http; msgtype=response")).otherwise(F.col("content_type"))), line("Content-Length", F.octet_length("_body").cast("string")),
     )
-    return records.select(F.concat(head, F.lit(CRLF), F.col("block")).alias("record"))
+    return rows.select(F.concat(head, F.lit(CRLF), F.col("_body")).alias("record"))
 
 
 def write_warc(records: DataFrame, path: str) -> None:
