@@ -6,10 +6,15 @@ propose further spans, which may overlap one another and the base. Each
 candidate has features of its format (generator, length, digits, letters,
 separators) and of its context (words and quotes before it). Boosted trees are
 fitted to the candidates' feature histogram, whose size is the product of the
-feature's bins however large the input is, with labels by distant supervision:
-a candidate is personal if it is a base span, or if the text assigns it to a
-name for a secret. The threshold is calibrated on the same histogram: the lowest
-at which the share of positives among those selected reaches `precision`.
+feature's bins however large the input is. Labels come from signals that no
+feature has: an address written with "at" must be a mail address once that is
+replaced, and end in letters; a number must pass check digits, be an
+international number, or be grouped as national ones are; a secret must go to
+and fro between digits and letters. So the trees learn which formats and
+contexts such candidates have, and find others alike. The threshold is
+calibrated on a fifth of the documents, by a hash of the id, that the trees
+weren't fitted on: the lowest at which the share of positives among those
+selected reaches `precision`.
 Selected candidates that overlap no base span and no earlier, longer selection
 are added. The trees become one expression, so both passes are projections.
 
@@ -46,9 +51,13 @@ GENERATORS = {
 }
 SECRET_NAME = r"(?i)(?:token|secret|password|passwd|pwd|api[_ -]?key|access[_ -]?key|key)[\"']? ?[=:] ?[\"']?$"
 CONTACT_NAME = r"(?i)(?:phone|tel|call|fax|mobile|card|visa|iban|account|ssn|mail|ip)[^A-Za-z0-9]{0,4}$"
+#: What labels look for: a mail address's written form of @, groups of a national number, changes between digits and letters.
+WRITTEN_AT, NATIONAL, CHANGES = r" ?[\[(]at[\])] ?", r"^\(?0?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}$", 6
 #: Characters before a candidate that are its context, boosting rounds, learning rate, share of positives to reach.
 CONTEXT, ROUNDS, LEARNING, PRECISION = 24, 30, 0.3, 0.98
 OPEN, CLOSE, SPARE = "\x01", "\x02", "\x03"
+#: One document in so many calibrates the threshold.
+FOLDS = 5
 FEATURES = ("generator", "length", "digits", "letters", "hex", "separators", "context", "quoted")
 
 
@@ -95,23 +104,33 @@ def holds(kind: str, text: Column) -> Column:
     return F.lit(True)
 
 
+def _label(kind: int, text: Column) -> Column:
+    """Whether a candidate shows, by what no feature has, that it is personal."""
+    if kind == 0:
+        return F.regexp_replace(text, WRITTEN_AT, "@").rlike(r"^[A-Za-z0-9._%+-]{2,}@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,24}$")
+    if kind == 1:
+        return holds("card", text) | (F.startswith(text, F.lit("+")) & holds("phone", text)) | text.rlike(NATIONAL)
+    return F.regexp_count(text, F.lit("(?<=[0-9])(?=[A-Za-z])|(?<=[A-Za-z])(?=[0-9])")) >= CHANGES
+
+
 def _candidate(kind: int, text: Column, span: Column, base: Column) -> Column:
     own, digits = span["text"], digits_of(span["text"])
     n = F.length(own)
     before = F.substring(text, F.greatest(F.lit(1), span["start"] - CONTEXT + 1), F.least(F.lit(CONTEXT), span["start"]))
     share = F.floor(4 * F.length(digits) / n).cast("int")
-    secret = before.rlike(SECRET_NAME)
-    label = F.exists(base, lambda b: (b["start"] == span["start"]) & (b["end"] == span["end"])) | (secret & F.lit(kind == 2) & (F.length(digits) > 0))
     return F.struct(
         span["start"].alias("start"), span["end"].alias("end"), F.lit(list(GENERATORS)[kind]).alias("kind"),
         F.lit(kind).alias("generator"), F.least(F.lit(7), F.floor(n / 6)).cast("int").alias("length"), share.alias("digits"), own.rlike("[A-Za-z]").cast("int").alias("letters"), own.rlike("^[0-9a-f]+$").cast("int").alias("hex"),
-        F.least(F.lit(3), n - F.length(F.regexp_replace(own, "[ ().-]", ""))).cast("int").alias("separators"), F.when(secret, 1).when(before.rlike(CONTACT_NAME), 2).otherwise(0).alias("context"), before.rlike("[\"']$").cast("int").alias("quoted"),
-        label.cast("int").alias("label"), F.exists(base, lambda b: (b["start"] < span["end"]) & (span["start"] < b["end"])).alias("taken"),
+        F.least(F.lit(3), n - F.length(F.regexp_replace(own, "[ ().-]", ""))).cast("int").alias("separators"), F.when(before.rlike(SECRET_NAME), 1).when(before.rlike(CONTACT_NAME), 2).otherwise(0).alias("context"), before.rlike("[\"']$").cast("int").alias("quoted"),
+        _label(kind, own).cast("int").alias("label"), F.exists(base, lambda b: (b["start"] < span["end"]) & (span["start"] < b["end"])).alias("taken"),
     )
 
 
-def detected(docs: DataFrame) -> DataFrame:
-    """doc_id, base (spans with kind), candidates (spans with features, label and whether base spans overlap): one pass over the texts."""
+def detected(docs: DataFrame, keep_text: bool = False) -> DataFrame:
+    """doc_id, fold, base (spans with kind), candidates (spans with features, label and whether base spans overlap) and, if asked for, text.
+
+    One pass over the texts.
+    """
     text = F.translate(text_of(docs), OPEN + CLOSE, SPARE * 2)
     rows = docs.select(docs["doc_id"].cast("long").alias("doc_id"), text.alias("text"))
     marks = rows.select("*", *(marked(F.col("text"), p).alias(f"b_{k}") for k, p in BASE.items()), *(marked(F.col("text"), p).alias(f"g_{k}") for k, p in GENERATORS.items()))
@@ -127,7 +146,8 @@ def detected(docs: DataFrame) -> DataFrame:
         return F.transform(F.col(f"g_{kind}"), lambda s: _candidate(order, F.col("text"), s, F.col("base")))
 
     proposals = [proposed(k, kind) for k, kind in enumerate(GENERATORS)]
-    return based.select("doc_id", "base", F.concat(*proposals).alias("candidates"))
+    fold = F.when(F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)) == 0, 1).otherwise(0).alias("fold")
+    return based.select("doc_id", fold, "base", F.concat(*proposals).alias("candidates"), *(["text"] if keep_text else []))
 
 
 @dataclass(frozen=True)
@@ -169,8 +189,9 @@ def _stump(rows: list[dict], grads: list[tuple[float, float]]) -> tuple[float, t
 
 
 def boost(histogram: list[dict], rounds: int = ROUNDS) -> tuple[list[Tree], float]:
-    """Trees of depth two on a histogram (features, n, positives), and the calibrated threshold of their sum."""
-    rows = sorted(histogram, key=lambda r: tuple(r[f] for f in FEATURES))
+    """Trees of depth two fitted on the histogram's fold 0 (features, n, positives), and the threshold of their sum calibrated on fold 1."""
+    ordered = sorted(histogram, key=lambda r: (r["fold"], *(r[f] for f in FEATURES)))
+    rows, others = ([r for r in ordered if r["fold"] == k] for k in (0, 1))
     if not any(r["positives"] for r in rows) or all(r["positives"] == r["n"] for r in rows):
         return [], math.inf
     sums, trees = [0.0] * len(rows), []
@@ -185,7 +206,7 @@ def boost(histogram: list[dict], rounds: int = ROUNDS) -> tuple[list[Tree], floa
         trees.append(Tree(feature, at, *halves))
         sums = [s + trees[-1].value(r) for s, r in zip(sums, rows, strict=True)]
     threshold, n, good = math.inf, 0, 0
-    for s, r in sorted(zip(sums, rows, strict=True), key=lambda x: -x[0]):
+    for s, r in sorted(((sum(t.value(r) for t in trees), r) for r in others), key=lambda x: -x[0]):
         n, good = n + r["n"], good + r["positives"]
         if good >= PRECISION * n and s > 0:
             threshold = s
@@ -193,15 +214,15 @@ def boost(histogram: list[dict], rounds: int = ROUNDS) -> tuple[list[Tree], floa
 
 
 def histogram(found: DataFrame) -> list[dict]:
-    """Distinct feature vectors with counts: at most the product of the features' bins."""
-    c = found.select(F.explode("candidates").alias("c"))
-    rows = c.groupBy(*(F.col(f"c.{f}").alias(f) for f in FEATURES)).agg(F.count("*").alias("n"), F.sum("c.label").alias("positives"))
+    """Distinct feature vectors of both folds with counts: at most twice the product of the features' bins."""
+    c = found.select("fold", F.explode("candidates").alias("c"))
+    rows = c.groupBy("fold", *(F.col(f"c.{f}").alias(f) for f in FEATURES)).agg(F.count("*").alias("n"), F.sum("c.label").alias("positives"))
     return [r.asDict() for r in rows.collect()]
 
 
-def redactions(docs: DataFrame, trees: tuple[list[Tree], float] | None = None) -> DataFrame:
-    """doc_id, base, spans: base spans, and all spans with those that the trees select."""
-    found = detected(docs)
+def redactions(docs: DataFrame, trees: tuple[list[Tree], float] | None = None, keep_text: bool = False) -> DataFrame:
+    """doc_id, base, spans (and text): base spans, and all spans with those that the trees select."""
+    found = detected(docs, keep_text)
     if trees is None:
         found = cut(found)
         trees = boost(histogram(found))
@@ -222,7 +243,7 @@ def redactions(docs: DataFrame, trees: tuple[list[Tree], float] | None = None) -
 
     longest = F.array_sort(picked, lambda a, b: F.when(a["start"] != b["start"], a["start"] - b["start"]).otherwise(b["end"] - a["end"]))
     added = F.when(F.size(picked) == 0, F.array().cast(kind)).otherwise(F.aggregate(longest, F.array().cast(kind), apart))
-    return found.select("doc_id", "base", F.array_sort(F.concat(F.col("base"), added)).alias("spans"))
+    return found.select("doc_id", "base", F.array_sort(F.concat(F.col("base"), added)).alias("spans"), *(["text"] if keep_text else []))
 
 
 def listed(spans_: Column) -> Column:
@@ -231,18 +252,18 @@ def listed(spans_: Column) -> Column:
 
 
 def summary(docs: DataFrame) -> DataFrame:
-    """doc_id, number of base spans of each kind, the base spans' digest, all spans."""
+    """doc_id, number of base spans of each kind, the base spans' digest, all spans and their number."""
     out = redactions(docs)
 
     def count(kind: str) -> Column:
         return F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
 
-    return out.select("doc_id", *map(count, BASE), F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"))
+    return out.select("doc_id", *map(count, BASE), F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"), F.size("spans").cast("long").alias("n_spans"))
 
 
 def redacted(docs: DataFrame, mask: str = "[{}]") -> DataFrame:
-    """doc_id, text with every span replaced by its kind."""
-    out = redactions(docs).join(docs.select(docs["doc_id"].cast("long").alias("doc_id"), text_of(docs).alias("text")), "doc_id")
+    """doc_id, text with every span replaced by its kind; a row for each row."""
+    out = redactions(docs, keep_text=True)
     start = F.struct(F.lit(0).alias("pos"), F.lit("").alias("out"))
 
     def add(acc: Column, s: Column) -> Column:
