@@ -253,18 +253,24 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     return shipped(encoded.select("doc_id", "ids")).mapInArrow(mapped, "doc_id long, bytes binary")
 
 
-def round_trip(docs: DataFrame, path: str) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256: each text is encoded and its ids are decoded, in one pass."""
+def round_trip(docs: DataFrame, path: str, keep_ids: bool = False) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 (and ids): each text is encoded and its ids are decoded, in one pass."""
+    listed = ", ids array<int>" if keep_ids else ""
 
     def mapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = codec(path)
         for batch in batches:
-            counts, coded, decoded = [], [], []
+            counts, coded, decoded, kept = [], [], [], []
             for _, pieces in own.encode(_texts(batch)):
                 ids = list(chain.from_iterable([p[0] for p in pieces]))
                 counts.append(len(ids))
                 coded.append(hashlib.sha256(" ".join([p[1] for p in pieces]).encode()).hexdigest())
                 decoded.append(hashlib.sha256(own.decode(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return shipped(_input(docs)).mapInArrow(mapped, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+                if keep_ids:
+                    kept.append(np.array(ids, dtype=np.int32))
+            columns = {"doc_id": batch.column(0), "n_tokens": pa.array(counts, pa.int64()), "ids_sha256": pa.array(coded, pa.string()), "decoded_sha256": pa.array(decoded, pa.string())}
+            if keep_ids:
+                columns["ids"] = pa.array(kept, type=pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
+
+    return shipped(_input(docs)).mapInArrow(mapped, f"doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string{listed}")

@@ -50,6 +50,12 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
     context.setCheckpointDir(shared)
 
 
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder of whatever file system its path names."""
+    name = spark._jvm.org.apache.hadoop.fs.Path(path)
+    name.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(name, True)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """The same rows, written to the shared checkpoint folder: what follows no longer depends on any executor."""
     ensure_checkpoint_dir(df.sparkSession)
