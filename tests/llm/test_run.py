@@ -25,14 +25,14 @@ def folders(spark):
 def test_run_on_odd_rows(spark, tmp_path):
     texts = [sentence(k) for k in range(12)]
     rows = [(k, t, "en", "a", len(t), "clash") for k, t in enumerate(texts)]
-    rows += [(None, sentence(90), None, None, 0, None), (None, None, None, None, None, None), (5, "", "en", "b", 0, "x"), rows[3], (40, texts[2] + " end", "en", "a", 1, "y"), (41, "z " * 20_000, "en", "b", 1, "y")]
+    rows += [(None, sentence(90), None, None, 0, None), (None, None, None, None, None, None), (50, "", "en", "b", 0, "x"), rows[3], (40, texts[2] + " end", "en", "a", 1, "y"), (41, "z " * 20_000, "en", "b", 1, "y")]
     spark.createDataFrame(rows, SCHEMA).write.parquet(f"{tmp_path}/documents.parquet")
     pipeline.ensure_checkpoint_dir(spark)
     before = folders(spark)
     out = pipeline.run(spark, str(tmp_path)).collect()
     assert {x.rsplit("/", 1)[1] for x in folders(spark) - before} == {"4"}
     found = {r.doc_id for r in out}
-    assert None in found and not {5, 40} & found and found - {None, 41} == set(range(12)) - {5} | {5}.intersection(found)
+    assert found - {41} == {None, *range(12)}
     tokens = bpe.codec(pipeline._tokenizer_assets.path(pipeline.VOCABULARY))
     for r in out:
         assert r.n_tokens == len(r.ids) and hashlib.sha256(" ".join(map(str, r.ids)).encode()).hexdigest() == r.ids_sha256
