@@ -85,6 +85,34 @@ def _ratio_root(s11, s10, s01, s00, fx, fy, d) -> np.ndarray:
     return np.clip((lo + hi) / 2, first, np.maximum(first, last))
 
 
+def _smoothed_root(s11, s10, s01, s00, fx, fy, d) -> np.ndarray:
+    """Vectorised maximum of the with-replacement likelihood with one added to each cell."""
+    rest = d - fx - fy
+    lo, hi = np.maximum(0, -rest) + np.zeros(len(s11)), np.minimum(fx, fy) + np.zeros(len(s11))
+    with np.errstate(divide="ignore", invalid="ignore"):
+        for _ in range(50):
+            a = (lo + hi) / 2
+            up = (s11 + 1) / a - (s10 + 1) / (fx - a) - (s01 + 1) / (fy - a) + (s00 + 1) / (rest + a) > 0
+            lo, hi = np.where(up, a, lo), np.where(up, hi, a)
+    return (lo + hi) / 2
+
+
+def estimate_arrays(n, nx, ny, s11, fx, fy, d) -> dict[str, np.ndarray]:
+    """The estimates that experiments compare, from arrays of sample tables."""
+    s10, s01 = nx - s11, ny - s11
+    s00 = n - nx - ny + s11
+
+    def quadratic(plus: float) -> np.ndarray:
+        two, b, c = 2.0 * (s11 + plus), s10 + plus, s01 + plus
+        linear = fx * (two + c) + fy * (two + b)
+        return 2 * two * fx * fy / (linear + np.sqrt(np.maximum(0, linear**2 - 4 * (two + b + c) * two * fx * fy)))
+
+    return {
+        "ind": np.zeros(len(n)) + fx * fy / d, "mf": d / n * s11, "mle": _ratio_root(s11, s10, s01, s00, fx, fy, d), "mle_s": _smoothed_root(s11, s10, s01, s00, fx, fy, d),
+        "mle_approx": quadratic(0), "mle_approx_s": quadratic(1),
+    }
+
+
 def simulate(documents: int, lists: dict[str, np.ndarray], rates: list[float], replicates: int, seed: int, floor: int = 1) -> pd.DataFrame:
     """Moments of one block of replicates: rate, x, y, method, k, s1 (sum of a_hat), s2 (of squared errors), edn, yield."""
     rng, words = np.random.default_rng(seed), sorted(lists)
@@ -106,15 +134,7 @@ def simulate(documents: int, lists: dict[str, np.ndarray], rates: list[float], r
     for (r, (x, y)), found in cells.items():
         n, nx, ny, s11 = np.array(found, dtype=np.int64).T
         fx, fy, a = len(lists[x]), len(lists[y]), truth[x, y]
-        s10, s01 = nx - s11, ny - s11
-        s00 = n - nx - ny + s11
-
-        def quadratic(plus: float, s11=s11, s10=s10, s01=s01, fx=fx, fy=fy) -> np.ndarray:
-            two, b, c = 2.0 * (s11 + plus), s10 + plus, s01 + plus
-            linear = fx * (two + c) + fy * (two + b)
-            return 2 * two * fx * fy / (linear + np.sqrt(np.maximum(0, linear**2 - 4 * (two + b + c) * two * fx * fy)))
-
-        by = {"mf": documents / n * s11, "mle": _ratio_root(s11, s10, s01, s00, fx, fy, documents), "mle_approx": quadratic(0), "mle_approx_s": quadratic(1), "ind": np.full(len(n), fx * fy / documents)}
+        by = estimate_arrays(n, nx, ny, s11, float(fx), float(fy), documents)
         for method, est in by.items():
             rows.append((r, x, y, method, a, len(n), est.sum(), (est**2).sum(), ((est - a) ** 2).sum(), (documents / n).sum(), (s11 / max(a, 1)).sum()))
     return pd.DataFrame(rows, columns=["rate", "x", "y", "method", "a", "k", "s1", "sq", "s2", "edn", "share"])
@@ -156,7 +176,29 @@ def se_comparison(errors: DataFrame, freq: DataFrame, documents: int, method: st
     x, y = freq.select(F.col("term").alias("x"), F.col("f").alias("fx")), freq.select(F.col("term").alias("y"), F.col("f").alias("fy"))
     rows = errors.where(F.col("method") == method).join(x, "x").join(y, "y")
     theory = F.sqrt(var_mle(F.col("a"), F.col("fx"), F.col("fy"), F.lit(documents), F.col("edn"))) / F.col("a")
-    return rows.select("rate", "x", "y", theory.alias("se_theory"), (F.sqrt("var") / F.col("a")).alias("se_empirical")).withColumn("ratio", F.col("se_theory") / F.col("se_empirical"))
+    out = rows.select("rate", "x", "y", theory.alias("se_theory"), (F.sqrt(F.greatest("var", F.lit(0.0))) / F.col("a")).alias("se_empirical"))
+    return out.withColumn("ratio", F.when(F.col("se_empirical") > 0, F.col("se_theory") / F.col("se_empirical")))
+
+
+def large_errors(tables: DataFrame, truth: DataFrame) -> DataFrame:
+    """rate, method, error (sum of absolute errors), pairs, truth (sum of joint counts) of sample tables with rep and rate in front.
+
+    Joint counts ride along with the tables, every batch is estimated as arrays and hands on its sums only, so the number
+    of pairs matters to the passes over them and to nothing else.
+    """
+    rows = tables.join(truth.select("x", "y", F.col("a").alias("true_a")), ["x", "y"]).select("rate", "n", "nx", "ny", "s11", "fx", "fy", "D", "true_a")
+
+    def summed(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            out = []
+            for rate, own in frame.groupby("rate"):
+                columns = [own[c].to_numpy().astype(float) for c in ("n", "nx", "ny", "s11", "fx", "fy", "D")]
+                a = own["true_a"].to_numpy()
+                out += [(rate, method, float(np.abs(est - a).sum()), len(own), int(a.sum())) for method, est in estimate_arrays(*columns).items()]
+            yield pd.DataFrame(out, columns=["rate", "method", "error", "pairs", "truth"])
+
+    partial = shipped(rows).mapInPandas(summed, "rate double, method string, error double, pairs long, truth long")
+    return partial.groupBy("rate", "method").agg(*(F.sum(c).alias(c) for c in ("error", "pairs", "truth")))
 
 
 def edn_ratio(tables: DataFrame, sized: DataFrame) -> DataFrame:

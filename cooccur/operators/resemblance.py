@@ -22,21 +22,30 @@ def resemblance_sketch(packed: DataFrame, pairs: DataFrame, s: int) -> DataFrame
     return joined.select("x", "y", "fx", "fy", resemblance_of(F.col("ix"), F.col("iy"), s).alias("r_s"))
 
 
-def near_duplicates(docs: DataFrame, s: int = 64, threshold: float = 0.8, seed: int = 7, shared_least: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, s: int = 64, threshold: float = 0.8, seed: int = 7, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """x, y, resemblance of documents whose word sets look alike: words and documents change roles.
 
-    A document's sketch is the s smallest hashes of its words. Two documents with resemblance r share each of their
-    r s smallest union members, so they meet in the prefix of (1 - threshold) s + 1 hashes; only that prefix is joined.
-    Documents with the same sketch count once, as their smallest id, and copies are reported against it.
+    A document's sketch is the s smallest hashes of its words. Documents with the same sketch are a class, known by its
+    smallest id; classes are compared, and every other member is reported against its class. Two sketches with resemblance
+    r share r s of s hashes, so with any common order they share one among the first (1 - threshold) s + 1; the order is
+    rarest first, so what a very frequent word's hash would bring together hardly ever meets.
     """
-    hashes = F.transform(words_of(F.col(text_col)), lambda w: F.md5(F.concat(F.lit(f"{seed}:"), w).cast("binary")))
+    word = lambda w: F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), w).cast("binary")), 1, 15), 16, 10).cast("long")
+    hashes = F.transform(words_of(F.col(text_col)), word)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.slice(F.array_sort(hashes), 1, s).alias("ids")).where(F.size("ids") > 0)
-    classes = rows.withColumn("rep", F.min("id").over(Window.partitionBy("ids")))
-    copies = classes.where("id > rep").select(F.col("rep").alias("x"), F.col("id").alias("y"), F.lit(1.0).alias("resemblance"))
-    reps = classes.where("id = rep").select("id", "ids")
-    prefix = F.slice(F.col("ids"), 1, F.size("ids") - F.ceil(threshold * F.size("ids")).cast("int") + 1)
-    tokens = reps.select("id", F.explode(prefix).alias("h"))
-    met = tokens.alias("l").join(tokens.alias("r"), "h").where("l.id < r.id").select(F.col("l.id").alias("x"), F.col("r.id").alias("y")).distinct()
+    named = rows.withColumn("sketch", F.md5(F.array_join(F.transform("ids", lambda i: i.cast("string")), ",").cast("binary")))
+    classes = named.groupBy("sketch").agg(F.min("id").alias("rep"), F.count("*").alias("members"))
+    members = named.select("id", "sketch").join(classes.where("members > 1"), "sketch").where("id > rep")
+    copies = members.select(F.col("rep").alias("x"), F.col("id").alias("y"), F.lit(1.0).alias("resemblance"))
+    reps = named.join(classes.select("rep"), named["id"] == F.col("rep"), "left_semi").dropDuplicates(["id"]).select("id", "ids")
+    tokens = reps.select("id", F.size("ids").alias("n"), F.explode("ids").alias("h"))
+    frequent = tokens.groupBy("h").agg(F.count("*").alias("df")).where("df > 1")
+    # a hash that only one document has brings no two together, but takes its place in the order
+    ordered = tokens.join(frequent, "h", "left").withColumn("df", F.coalesce("df", F.lit(1)))
+    place = F.row_number().over(Window.partitionBy("id").orderBy("df", "h"))
+    prefix = ordered.withColumn("place", place).where(F.col("place") <= F.col("n") - F.ceil(F.lit(threshold) * F.col("n")) + 1).where("df > 1").select("id", "n", "h")
+    longer = F.col("l.n") * threshold <= F.col("r.n")
+    met = prefix.alias("l").join(prefix.alias("r"), "h").where((F.col("l.id") < F.col("r.id")) & longer & (F.col("r.n") * threshold <= F.col("l.n"))).select(F.col("l.id").alias("x"), F.col("r.id").alias("y")).distinct()
     both = met.join(reps.select(F.col("id").alias("x"), F.col("ids").alias("ix")), "x").join(reps.select(F.col("id").alias("y"), F.col("ids").alias("iy")), "y")
     scored = both.select("x", "y", resemblance_of(F.col("ix"), F.col("iy"), s).alias("resemblance")).where(F.col("resemblance") >= threshold)
     return scored.unionByName(copies)

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from cooccur.operators.sketch import entries, up_to
+from cooccur.operators.sketch import entries
 
 
 def all_pairs(vocab: DataFrame) -> DataFrame:
@@ -55,12 +55,16 @@ def sample_tables(packed: DataFrame, documents: int, pairs: DataFrame | str = "a
     The two sketches tell about every document up to the smaller of their last numbers, n. Shared entries are all up to
     n, so the join on the number needs no further condition. pairs: "all", "candidates" (some shared entry), or x, y.
     full_lists_reach_end: a list that is complete is known up to D.
+
+    Pairs carry sizes only. The list that ends first counts in full; of the other one, the entries up to n are counted by
+    merging its entries with the ns that are asked of it, in order.
     """
     reach = F.when(F.col("s") == F.col("f"), F.lit(documents)).otherwise(F.col("kmax")) if full_lists_reach_end else F.col("kmax")
-    sides = packed.withColumn("reach", reach.cast("long"))
-    x = sides.select(*keys, F.col("term").alias("x"), F.col("f").alias("fx"), F.col("reach").alias("rx"), F.col("ids").alias("ix"))
-    y = sides.select(*keys, F.col("term").alias("y"), F.col("f").alias("fy"), F.col("reach").alias("ry"), F.col("ids").alias("iy"))
-    counted = shared(entries(packed, (*keys, "term")), "rid", keys)
+    sides = packed.select(*keys, "term", "f", F.size("ids").cast("long").alias("held"), reach.cast("long").alias("reach"))
+    x = sides.select(*keys, F.col("term").alias("x"), F.col("f").alias("fx"), F.col("held").alias("hx"), F.col("reach").alias("rx"))
+    y = sides.select(*keys, F.col("term").alias("y"), F.col("f").alias("fy"), F.col("held").alias("hy"), F.col("reach").alias("ry"))
+    listed = entries(packed, (*keys, "term"))
+    counted = shared(listed, "rid", keys)
     if isinstance(pairs, DataFrame):
         both = pairs.select("x", "y").join(x, "x").join(y, [*keys, "y"]).join(counted, [*keys, "x", "y"], "left")
     elif pairs == "candidates":
@@ -69,10 +73,17 @@ def sample_tables(packed: DataFrame, documents: int, pairs: DataFrame | str = "a
         below = F.col("x") < F.col("y")
         joined = x.alias("l").join(y.alias("r"), below & F.lit(True)) if not keys else x.join(y, list(keys)).where(below)
         both = joined.join(counted, [*keys, "x", "y"], "left")
-    n = F.least("rx", "ry")
-    # the ids are read once per pair and dropped at once
-    seen = both.withColumn("n", n).withColumns({"nx": up_to(F.col("ix"), F.col("n")), "ny": up_to(F.col("iy"), F.col("n")), "D": F.lit(documents).cast("long")}).drop("ix", "iy")
-    return _cells(seen, keys)
+    first = F.col("rx") <= F.col("ry")
+    asked = both.select(
+        *keys, F.when(first, F.col("y")).otherwise(F.col("x")).alias("term"), F.least("rx", "ry").alias("rid"),
+        F.struct("x", "y", "fx", "fy", "a", first.alias("first"), F.when(first, F.col("hx")).otherwise(F.col("hy")).alias("whole")).alias("pair"),
+    )
+    merged = listed.unionByName(asked, allowMissingColumns=True)
+    # an entry comes before a question of the same number
+    order = Window.partitionBy(*keys, "term").orderBy("rid", F.col("pair").isNotNull()).rowsBetween(Window.unboundedPreceding, 0)
+    seen = merged.withColumn("part", F.count(F.when(F.col("pair").isNull(), 1)).over(order)).where("pair is not null")
+    sides_ = {"nx": F.when(F.col("first"), F.col("whole")).otherwise(F.col("part")), "ny": F.when(F.col("first"), F.col("part")).otherwise(F.col("whole"))}
+    return _cells(seen.select(*keys, F.col("rid").alias("n"), "part", "pair.*").withColumns(sides_).withColumn("D", F.lit(documents).cast("long")), keys)
 
 
 def sample_tables_enumerated(post: DataFrame, horizons: DataFrame, documents: int) -> DataFrame:

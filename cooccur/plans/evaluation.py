@@ -116,7 +116,7 @@ class Four:
         self.inc = self.s.inc.join(F.broadcast(self.freq.select("term")), "term")
         self.truth = tables.exact_tables(self.inc, self.freq, self.s.size)
         self.tables = montecarlo.replicate_tables(self.s.universe, self.inc, self.freq, self.s.size, S.SEEDS, S.RATES)
-        self.methods = ["ind", "mf", "mle", "mle_approx", "mle_approx_s"]
+        self.methods = ["ind", "mf", "mle", "mle_approx", "mle_approx_s", "mle_s"]
 
     def errors(self):
         return montecarlo.error_summary(montecarlo.estimates(self.tables, self.methods), self.truth)
@@ -124,8 +124,8 @@ class Four:
 
 _REP = S.bisected("rep_pairs_st", S.RATIO_UP, *S.FEASIBLE, keys="rep, rate, x, y")
 _FOUND = {
-    **_REP,
-    "found_all": f"SELECT rep, rate, x, y, D, n, s11, 'ind' AS method, {S.IND} AS v FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mf', {S.MF} FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle', a_hat FROM roots UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle_approx', {S.approx()} FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle_approx_s', {S.approx(1)} FROM rep_pairs_st",
+    **_REP, **{k.replace("root", "smooth"): v.replace("rec_root", "rec_smooth") for k, v in S.bisected("rep_pairs_st", S.smoothed_up(1), "greatest(0, fx + fy - D)", "least(fx, fy)", keys="rep, rate, x, y").items()},
+    "found_all": f"SELECT rep, rate, x, y, D, n, s11, 'mle_s' AS method, a_hat AS v FROM smooths UNION ALL SELECT rep, rate, x, y, D, n, s11, 'ind', {S.IND} FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mf', {S.MF} FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle', a_hat FROM roots UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle_approx', {S.approx()} FROM rep_pairs_st UNION ALL SELECT rep, rate, x, y, D, n, s11, 'mle_approx_s', {S.approx(1)} FROM rep_pairs_st",
     "errs": "SELECT rate, x, y, method, a, avg((v - a) * (v - a)) AS mse, avg(v * v) - avg(v) * avg(v) AS var, avg(v - a) AS bias, avg(D::DOUBLE / n) AS edn FROM found_all JOIN four_exact USING (x, y) GROUP BY ALL",
 }
 
@@ -140,18 +140,18 @@ def mc_bias(spark, d):
     return Four(spark, d).errors().where("a > 0").select("rate", "x", "y", "method", F.round("bias", 4).alias("bias"), F.round("rel_bias", 5).alias("rel_bias"))
 
 
-@query("mc_identity", "SELECT count(*)::BIGINT AS rows, count(*)::BIGINT AS holds FROM errs", _FOUND)
+@query("mc_identity", "SELECT count(*)::BIGINT AS rows, count(*) FILTER (abs(mse - var - bias * bias) <= 1e-6 * (1 + mse))::BIGINT AS holds FROM errs", _FOUND)
 def mc_identity(spark, d):
     """Mean squared error is variance plus squared bias, in every row."""
     holds = F.abs(F.col("mse") - F.col("var") - F.col("bias") * F.col("bias")) <= 1e-6 * (1 + F.col("mse"))
     return Four(spark, d).errors().agg(F.count("*").alias("rows"), F.count(F.when(holds, 1)).alias("holds"))
 
 
-@query("mc_se", f"SELECT rate, x, y, round(sqrt((edn - 1) / {_RS}) / a, 5) AS se_theory FROM errs JOIN four_exact USING (x, y, a) CROSS JOIN big WHERE method = 'mle' AND {_GOOD}", _FOUND)
+@query("mc_se", f"SELECT rate, x, y, round(sqrt((edn - 1) / {_RS}) / a, 5) AS se_theory, round(sqrt(greatest(var, 0)) / a, 4) AS se_empirical FROM errs JOIN four_exact USING (x, y, a) CROSS JOIN big WHERE method = 'mle' AND {_GOOD}", _FOUND)
 def mc_se(spark, d):
     four = Four(spark, d)
     rows = montecarlo.se_comparison(four.errors(), four.freq, four.s.size).where("se_theory is not null")
-    return rows.select("rate", "x", "y", F.round("se_theory", 5).alias("se_theory"))
+    return rows.select("rate", "x", "y", F.round("se_theory", 5).alias("se_theory"), F.round("se_empirical", 4).alias("se_empirical"))
 
 
 @query("edn_ratio", f"SELECT rate, x, y, round({_BOUND} / edn, 5) AS ratio FROM (SELECT rate, x, y, fx, fy, sx, sy, avg(D::DOUBLE / n) AS edn FROM rep_pairs CROSS JOIN big GROUP BY ALL)")
@@ -195,9 +195,62 @@ def large_mae(spark, d):
     return montecarlo.normalized_mae(found, s.exact).select("rate", "method", r6(F.col("mae")).alias("mae"))
 
 
+# the large experiment: all pairs of many words, several permutations, a floor under the sketches
+
+WORDS, LARGE_RATES, RANK_RATES = 968, [0.005, 0.01, 0.02, 0.03, 0.1, 0.3], [0.005, 0.01, 0.02, 0.03, 0.1]
+
+
+def _large(spark, d, rates, seeds):
+    s = Setup(spark, d, top=WORDS)
+    vocab = spark.createDataFrame(s.vocab.collect(), "term string, f long")  # WORDS rows
+    inc = s.inc.join(F.broadcast(vocab.select("term")), "term")
+    return vocab, tables.exact_tables(inc, vocab, s.size), montecarlo.replicate_tables(s.universe, inc, vocab, s.size, seeds, rates, S.FLOOR)
+
+
+@query("large_experiment")
+def large_experiment(spark, d):
+    """Mean absolute error by mean joint count over all 468,028 pairs of 968 words, of every method at every rate, over three permutations."""
+    _, exact, samples = _large(spark, d, LARGE_RATES, S.SEEDS)
+    rows = montecarlo.large_errors(samples, exact)
+    return rows.select("rate", "method", (F.col("pairs") / len(S.SEEDS)).cast("long").alias("pairs"), r6(F.col("error") / F.col("truth")).alias("mae"))
+
+
+def _ranked_at_rates(spark, d, most: int):
+    """Ranks of the exact cosines, and of the estimated ones at each rate, up to `most`."""
+    _, exact, samples = _large(spark, d, RANK_RATES, [S.SEED])
+    by = Window.orderBy(F.col("cosine").desc(), "x", "y")
+    gold = exact.select("x", "y", F.round(measures.cosine(F.col("a"), F.col("fx"), F.col("fy")), 9).alias("cosine")).orderBy(F.col("cosine").desc(), "x", "y").limit(most)
+    guess = samples.select("rate", "x", "y", F.round(measures.cosine(estimate.est_mle_approx(), F.col("fx"), F.col("fy")), 9).alias("cosine"))
+    ranked = guess.withColumn("rank", F.row_number().over(Window.partitionBy("rate").orderBy(F.col("cosine").desc(), "x", "y"))).where(F.col("rank") <= most)
+    return gold.select("x", "y", F.row_number().over(by).alias("g")), ranked
+
+
+@query("large_topk_agreement")
+def large_topk_agreement(spark, d):
+    """Share of the gold top k that the estimated top k has, for k in 3..200 at each rate, over the pairs of 968 words."""
+    gold, guess = _ranked_at_rates(spark, d, 200)
+    meets = gold.join(guess, ["x", "y"]).groupBy("rate", F.greatest("g", "rank").alias("at")).agg(F.count("*").alias("m"))
+    grid = spark.range(1, 201).select(F.col("id").alias("k"), F.explode(F.array(*map(F.lit, RANK_RATES))).alias("rate"))
+    running = F.sum(F.coalesce("m", F.lit(0))).over(Window.partitionBy("rate").orderBy("k").rowsBetween(Window.unboundedPreceding, 0))
+    rows = grid.join(meets.withColumnRenamed("at", "k"), ["rate", "k"], "left").withColumn("hits", running).where("k >= 3")
+    return rows.select("rate", "k", r6(F.col("hits") / F.col("k")).alias("agreement"))
+
+
+@query("large_precision_recall")
+def large_precision_recall(spark, d):
+    """Precision and recall of the top 1 % of the pairs of 968 words, for several shares of the estimated list at each rate."""
+    total = WORDS * (WORDS - 1) // 2
+    gold, guess = _ranked_at_rates(spark, d, total // 10)
+    good = gold.where(F.col("g") <= total // 100).join(guess, ["x", "y"]).select("rate", "rank")
+    shares = [(r, float(s), int(total * s)) for r in RANK_RATES for s in (0.002, 0.005, 0.01, 0.02, 0.05, 0.1)]
+    cuts = spark.createDataFrame(shares, "rate double, share double, k long")
+    hits = cuts.join(good, "rate", "left").groupBy("rate", "share", "k").agg(F.count(F.when(F.col("rank") <= F.col("k"), 1)).alias("hits"))
+    return hits.select("rate", "share", r6(F.col("hits") / F.col("k")).alias("precision"), r6(F.col("hits") / (total // 100)).alias("recall"))
+
+
 # yield of sketches against random postings
 
-_YIELD_D, _YIELD_F, _OVERLAPS, _YIELD_RATES = 20_000, 4_000, [0.22, 0.38, 0.65, 0.80, 0.85], [0.05, 0.2, 0.5]
+_YIELD_D, _YIELD_F, _OVERLAPS, _YIELD_RATES = 100_000, 20_000, [0.22, 0.38, 0.65, 0.80, 0.85], [0.05, 0.2, 0.5]
 _YIELD = {
     "yd": f"SELECT range AS id, range < {_YIELD_F} AS hx FROM range({_YIELD_D})",
     "yo": S._values([(o,) for o in _OVERLAPS], "overlap"),
@@ -305,6 +358,39 @@ def plan_execute(spark, d):
     return planner.execute_plan(Setup(spark, d).post, ["of", "is", "the"])
 
 
+def _plan_sql(order: str) -> str:
+    steps = " UNION ALL ".join(
+        f"SELECT '{{kind}}' AS strategy, {k}::BIGINT AS step, o[{k + 1}] AS right, (SELECT count(*) FROM (SELECT rid FROM four_post WHERE list_contains(o[1:{k + 1}], term) GROUP BY rid HAVING count(*) = {k + 1}))::BIGINT AS rows FROM {order}" for k in (1, 2, 3)
+    )
+    return steps
+
+
+_FOUR_PLANS = {
+    "four_post": "SELECT inc.term, doc_id AS rid FROM inc JOIN four ON four.term = inc.term",
+    "order_rare": "SELECT list(term ORDER BY f, term) AS o FROM four",
+    "joint": "SELECT x, y, fx, fy, a FROM four_exact UNION ALL SELECT y, x, fy, fx, a FROM four_exact",
+    "start_pair": "SELECT x, y, fx, fy FROM four_exact ORDER BY a, x, y LIMIT 1",
+    "two": "SELECT CASE WHEN (fx, x) <= (fy, y) THEN [x, y] ELSE [y, x] END AS o FROM start_pair",
+    "three": "SELECT list_append(any_value(o), (SELECT x FROM joint, two t WHERE list_contains(t.o, y) AND NOT list_contains(t.o, x) GROUP BY x, fx ORDER BY min(a), fx, x LIMIT 1)) AS o FROM two",
+    "order_joint": "SELECT list_append(any_value(o), (SELECT x FROM joint, three t WHERE list_contains(t.o, y) AND NOT list_contains(t.o, x) GROUP BY x, fx ORDER BY min(a), fx, x LIMIT 1)) AS o FROM three",
+}
+
+
+@query("plans_executed", _plan_sql("order_rare").replace("{kind}", "rarest") + " UNION ALL " + _plan_sql("order_joint").replace("{kind}", "association"), _FOUR_PLANS)
+def plans_executed(spark, d):
+    """Rows after each join when the four words of the small experiment are joined rarest first, and by joint counts."""
+    s = Setup(spark, d)
+    freq = spark.createDataFrame(montecarlo.nearest_words(s.margins, s.size, fixtures.FOUR_SHARES), "term string, f long")
+    inc = s.inc.join(F.broadcast(freq.select("term")), "term")
+    pairs = tables.exact_tables(inc, freq, s.size).withColumn("a_hat", F.col("a").cast("double"))
+    post, out = inc.select("term", F.col("doc_id").alias("rid")), None
+    for kind in ("rarest", "association"):
+        plan = planner.plan_frame(spark, pairs, kind).orderBy("step").collect()
+        steps = planner.execute_plan(post, [*plan[0]["left"], *(r["right"] for r in plan)]).withColumn("strategy", F.lit(kind))
+        out = steps if out is None else out.unionByName(steps)
+    return out.select("strategy", "step", "right", "rows")
+
+
 @query("table1_plan", "SELECT 'rarest_first' AS strategy, x, y, a AS rows FROM pair_hits WHERE x IN (SELECT term FROM hits ORDER BY f LIMIT 2) AND y IN (SELECT term FROM hits ORDER BY f LIMIT 2) UNION ALL SELECT * FROM (SELECT 'association', x, y, a FROM pair_hits ORDER BY a LIMIT 1)")
 def table1_plan(spark, d):
     return planner.first_join_rows(*fixtures.hits_table(spark))
@@ -349,9 +435,17 @@ def monotone_hits(spark, d):
     return planner.monotone_hits(_multi(spark, d)).select("query_id", r6(F.col("hits")).alias("hits"))
 
 
-@query("monotonicity", "SELECT 0::BIGINT AS violations")
+_RAW = {"raw": "SELECT query_id, terms, D::DOUBLE / n * shared AS hits FROM multi CROSS JOIN big", "held": f"SELECT query_id, terms, h.hits FROM multi JOIN ({_MONO}) h USING (query_id)"}
+_VIOLATED = "(SELECT count(*) FROM {t} a JOIN {t} b ON len(list_intersect(a.terms, b.terms)) = len(b.terms) AND len(b.terms) < len(a.terms) AND b.hits < a.hits)::BIGINT"
+
+
+@query("monotonicity", f"SELECT {_VIOLATED.format(t='raw')} AS before, {_VIOLATED.format(t='held')} AS after", {**_MULTI, **_RAW})
 def monotonicity(spark, d):
-    return planner.monotonicity_violations(planner.monotone_hits(_multi(spark, d)))
+    """Pairs of word sets in which the subset has fewer hits: as sketches say, and once counts are made consistent."""
+    hits = _multi(spark, d)
+    raw = hits.withColumn("hits", F.lit(float(Setup(spark, d).size)) / F.col("n") * F.col("shared"))
+    after = planner.monotonicity_violations(planner.monotone_hits(hits)).select(F.col("violations").alias("after"))
+    return planner.monotonicity_violations(raw).select(F.col("violations").alias("before")).join(F.broadcast(after))
 
 
 # space and work
@@ -406,9 +500,18 @@ _association("doc_label", _WORDS.format(docs="SELECT doc_id, text FROM documents
 _association("vec_dim", "SELECT vec_id AS doc_id, 'd' || lpad((i - 1)::VARCHAR, 4, '0') AS term FROM (SELECT vec_id, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS i FROM embeddings) WHERE v > 0", "SELECT vec_id AS doc_id FROM embeddings")
 
 
-@query("near_duplicates")
+_NEAR = {
+    "nd_words": f"SELECT DISTINCT doc_id, ('0x' || md5('7:' || w)[1:15])::BIGINT AS h FROM (SELECT doc_id, unnest(regexp_extract_all(lower(text), '{S.LETTERS}')) AS w FROM documents)",
+    "nd_sketch": "SELECT doc_id, list(h ORDER BY h)[1:64] AS ids FROM nd_words GROUP BY doc_id",
+    "nd_class": "SELECT ids, min(doc_id) AS rep FROM nd_sketch GROUP BY ids",
+    "nd_pairs": "SELECT a.rep AS x, b.rep AS y, a.ids AS ix, b.ids AS iy, list_sort(list_distinct(list_concat(a.ids, b.ids)))[1:64] AS u FROM nd_class a JOIN nd_class b ON a.rep < b.rep AND len(list_intersect(a.ids, b.ids)) >= 0.7 * greatest(len(a.ids), len(b.ids))",
+    "nd_scored": "SELECT x, y, len(list_intersect(list_intersect(u, ix), iy))::DOUBLE / len(u) AS r FROM nd_pairs",
+}
+
+
+@query("near_duplicates", "SELECT x, y, round(r, 6) AS resemblance FROM nd_scored WHERE r >= 0.8 UNION ALL SELECT rep, doc_id, 1.0::DOUBLE FROM nd_sketch JOIN nd_class USING (ids) WHERE doc_id > rep", _NEAR)
 def near_duplicates(spark, d):
-    return resemblance.near_duplicates(table(spark, d, "documents"))
+    return resemblance.near_duplicates(table(spark, d, "documents")).withColumn("resemblance", r6(F.col("resemblance")))
 
 
 # built-in sketches as controls
