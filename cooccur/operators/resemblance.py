@@ -34,6 +34,7 @@ def near_duplicates(docs: DataFrame, s: int = 64, threshold: float = 0.8, seed:
     hashes = F.transform(words_of(F.col(text_col)), word)
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.slice(F.array_sort(hashes), 1, s).alias("ids")).where(F.size("ids") > 0)
     named = rows.withColumn("sketch", F.md5(F.array_join(F.transform("ids", lambda i: i.cast("string")), ",").cast("binary")))
+    named = named.persist()  # read six times; s hashes a document, spilled to disk where they don't fit
     classes = named.groupBy("sketch").agg(F.min("id").alias("rep"), F.count("*").alias("members"))
     members = named.select("id", "sketch").join(classes.where("members > 1"), "sketch").where("id > rep")
     copies = members.select(F.col("rep").alias("x"), F.col("id").alias("y"), F.lit(1.0).alias("resemblance"))

@@ -113,7 +113,7 @@ class Four:
         self.s = Setup(spark, d)
         words = montecarlo.nearest_words(self.s.margins, self.s.size, fixtures.FOUR_SHARES)
         self.freq = spark.createDataFrame(words, "term string, f long")
-        self.inc = self.s.inc.join(F.broadcast(self.freq.select("term")), "term")
+        self.inc = self.s.inc.join(F.broadcast(self.freq.select("term")), "term").persist()  # four words' postings
         self.truth = tables.exact_tables(self.inc, self.freq, self.s.size)
         self.tables = montecarlo.replicate_tables(self.s.universe, self.inc, self.freq, self.s.size, S.SEEDS, S.RATES)
         self.methods = ["ind", "mf", "mle", "mle_approx", "mle_approx_s", "mle_s"]
@@ -203,7 +203,7 @@ WORDS, LARGE_RATES, RANK_RATES = 968, [0.005, 0.01, 0.02, 0.03, 0.1, 0.3], [0.00
 def _large(spark, d, rates, seeds):
     s = Setup(spark, d, top=WORDS)
     vocab = spark.createDataFrame(s.vocab.collect(), "term string, f long")  # WORDS rows
-    inc = s.inc.join(F.broadcast(vocab.select("term")), "term")
+    inc = s.inc.join(F.broadcast(vocab.select("term")), "term").persist()  # the words' postings, read by every replicate and the truth
     return vocab, tables.exact_tables(inc, vocab, s.size), montecarlo.replicate_tables(s.universe, inc, vocab, s.size, seeds, rates, S.FLOOR)
 
 
