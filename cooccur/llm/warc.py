@@ -47,17 +47,18 @@ def _character(name: Column, known: Column) -> Column:
 
 
 def decoded(text: Column) -> Column:
-    """The text with its character references decoded, each once."""
-    known = F.create_map(*(F.lit(x) for pair in NAMED.items() for x in pair))
-    parts = F.split(text, "&")
+    """The text with its character references decoded; whatever makes the text is worked out once, as it is bound to a name."""
+    return F.element_at(F.transform(F.array(text), _decoded), 1)
 
-    def one(part: Column) -> Column:
-        name = F.regexp_extract(part, REFERENCE, 1)
-        char = _character(name, known)
-        return F.when((name != "") & char.isNotNull(), F.concat(char, F.substring(part, F.length(name) + 2, F.length(part)))).otherwise(F.concat(F.lit("&"), part))
 
-    rest = F.array_join(F.transform(F.slice(parts, 2, F.size(parts)), one), "")
-    return F.when(F.contains(text, F.lit("&")), F.concat(F.element_at(parts, 1), rest)).otherwise(text)
+def _decoded(text: Column) -> Column:
+    """The text with its character references decoded, each once. Names and characters are found one after the other, so that neither is worked out twice."""
+    known = F.create_map(*(F.lit(x) for pair in NAMED.items() for x in pair))
+    parts = F.split(text, "&")
+    named = F.transform(F.slice(parts, 2, F.size(parts)), lambda p: F.struct(p.alias("part"), F.regexp_extract(p, REFERENCE, 1).alias("name")))
+    found = F.transform(named, lambda p: F.struct(p["part"].alias("part"), p["name"].alias("name"), F.when(p["name"] != "", _character(p["name"], known)).alias("char")))
+    rest = F.transform(found, lambda p: F.coalesce(F.concat(p["char"], F.substring(p["part"], F.length(p["name"]) + 2, F.length(p["part"]))), F.concat(F.lit("&"), p["part"])))
+    return F.concat(F.element_at(parts, 1), F.array_join(rest, ""))
 
 
 def plain_text(html: Column) -> Column:
