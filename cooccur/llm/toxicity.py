@@ -243,9 +243,12 @@ def _level(grams: np.ndarray, contexts: np.ndarray, counts: np.ndarray, below: n
     return Level((keys, logs[0] - logs[1]), (names, weights[0] - weights[1])), np.exp(logs), inverse
 
 
-def kinds_before(texts: list[list[str]]) -> Counter:
-    """Of each word, how many different words (or the beginning) come before it."""
-    return Counter(w for _, w in {pair for ws in texts for pair in zip([""] + ws, ws, strict=False)})
+def kinds_before(texts: list[np.ndarray], words: list[str]) -> Counter:
+    """Of each word, how many different words (or the beginning) come before it. texts: indices into words."""
+    pairs = [np.concatenate(([-1], t[:-1])).astype(np.int64) * len(words) + t for t in texts if len(t)]
+    of = np.unique(np.concatenate(pairs)) % len(words) if pairs else np.zeros(0, np.int64)
+    found, counts = np.unique(of, return_counts=True)
+    return Counter({words[k]: c for k, c in zip(found.tolist(), counts.tolist(), strict=True)})
 
 
 def fit_ratios(toxic: Counter, ordinary: Counter) -> Ratios:
@@ -283,23 +286,24 @@ def _logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1e-2, rounds: int =
 def fit(rows: list[tuple[str | None, int]]) -> Ratios:
     """rows: text and label of each text, in any order."""
     rows = sorted((t or "", int(y)) for t, y in rows)
-    parts: tuple[tuple[list, list], tuple[list, list]] = ([], []), ([], [])
-    held = []
-    for k, (text, label) in enumerate(rows):
-        words = words_of(text)
-        parts[0][label].append(words)
-        if k % CALIBRATION:
-            parts[1][label].append(words)
-        else:
-            held.append((text, label))
+    index: dict[str, int] = {}
+    lists = [np.array([index.setdefault(w, len(index)) for w in words_of(text)], dtype=np.int32) for text, _ in rows]
+    names = list(index)
+    held = [row for k, row in enumerate(rows) if not k % CALIBRATION]
+
+    def model_of(chosen: list[int]) -> Ratios:
+        return fit_ratios(*(kinds_before([lists[k] for k in chosen if rows[k][1] == label], names) for label in (1, 0)))
+
     labels = [y for _, y in rows]
     if len(set(labels)) < 2:
         constant = nothing_known()
         constant.weights[0] = 30.0 if labels and labels[0] else -30.0
         return constant
-    model, partial = fit_ratios(*map(kinds_before, (parts[0][1], parts[0][0]))), fit_ratios(*map(kinds_before, (parts[1][1], parts[1][0])))
+    partial = model_of([k for k in range(len(rows)) if k % CALIBRATION])
     x, y = partial.evidence([t for t, _ in held]), np.array([y for _, y in held], dtype=float)
     scale = 1 / np.maximum(np.abs(x).max(axis=0), 1e-9)
+    del partial
+    model = model_of(list(range(len(rows))))
     if len(set(y.tolist())) == 2:
         model.scale, model.weights = scale, _logistic(x * scale, y)
     else:
