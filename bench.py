@@ -16,7 +16,7 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 HEADLINES = (
     "margins_docs", "doc_ids_hash", "sketch_rate_floor", "sketch_prefiltered", "exact_tables_docs", "sample_tables_docs", "candidate_pairs", "est_mle", "est_mle_approx",
-    "estimate_all_methods", "assoc_from_sketch", "top_pairs", "topk_agreement", "precision_recall", "mc_mse", "large_mae", "mc_many_replicates", "assoc_basket", "near_duplicates", "plan_execute",
+    "estimate_all_methods", "assoc_from_sketch", "top_pairs", "topk_agreement", "precision_recall", "mc_mse", "large_mae", "large_experiment", "large_topk_agreement", "mc_many_replicates", "assoc_basket", "near_duplicates", "plans_executed",
 )
 
 
