@@ -102,13 +102,15 @@ def _small(df: DataFrame, most: int = 1 << 14) -> DataFrame:
 def one_row_each(docs: DataFrame, digest: Column, kept: DataFrame) -> DataFrame:
     """A row of docs, with all its columns, for each row of kept: _id and _digest, the id and the digest of its text.
 
-    Null ids are equal. Of repeated rows the longest text stays. Rows meet by a hash of both, so copies with different
-    ids are spread, and no further exchange is needed for the repeated ones.
+    Null ids are equal. Of repeated rows the longest text stays: first in each task, so that many of them never meet,
+    then among what is left. Rows meet by one name made of id and digest, and the join uses the same exchange.
     """
-    keyed = docs.withColumn("_own_digest", digest).withColumn("_own_id", docs["doc_id"].cast("long"))
-    keyed = keyed.withColumn("_key", F.xxhash64("_own_id", "_own_digest"))
-    asked = kept.select("_id", "_digest", F.xxhash64("_id", "_digest").alias("_asked"))
-    same = (F.col("_key") == F.col("_asked")) & F.col("_own_id").eqNullSafe(F.col("_id")) & (F.col("_own_digest") == F.col("_digest"))
-    found = keyed.join(asked, same, "left_semi")
-    repeated = Window.partitionBy("_key", "_own_id", "_own_digest").orderBy(F.length("text").desc_nulls_last())
-    return found.withColumn("_place", F.row_number().over(repeated)).where("_place = 1").select(*docs.columns)
+    repeated = Window.partitionBy("_name").orderBy(F.length("text").desc_nulls_last())
+    named = docs.withColumn("_name", _name(docs["doc_id"].cast("long"), digest)).withColumn("_place", F.row_number().over(repeated)).where("_place = 1")
+    return named.join(kept.select(_name(F.col("_id"), F.col("_digest")).alias("_name")), "_name", "left_semi").select(*docs.columns)
+
+
+def _name(doc_id: Column, digest: Column) -> Column:
+    """A digest, all of one length, then the id: empty for none."""
+    none = F.lit("").cast("binary")  # neither part is ever null for the plan, so it isn't worked out again to see
+    return F.concat(F.coalesce(digest.cast("binary"), none), F.coalesce(doc_id.cast("string").cast("binary"), none))
