@@ -96,11 +96,13 @@ def roots_of(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
 
 
 def trie_self_join(fps: np.ndarray, pairs: list[tuple[int, int, int, int]], budget: int = BUDGET, frontier: int = FRONTIER) -> np.ndarray:
-    """Component roots of fps (uint64, ascending within each node given).
+    """Component roots of fps (uint64, or rows of several for longer fingerprints; ascending within each node given).
 
     pairs: trie roots to join, as ranges (lo, hi, lo, hi); equal ranges join a trie with itself.
     """
     n = len(fps)
+    fps = fps.reshape(n, -1)
+    bits = 64 * fps.shape[1]
     label, links_i, links_j, held = np.arange(n), [], [], 0
     ones: dict[int, np.ndarray] = {}
 
@@ -112,28 +114,33 @@ def trie_self_join(fps: np.ndarray, pairs: list[tuple[int, int, int, int]], budg
             links_i.clear(), links_j.clear()
             held = 0
 
+    # in order, many near-copies are neighbours: linked first, ranges of one component needn't be joined
+    k = np.flatnonzero(np.bitwise_count(fps[1:] ^ fps[:-1]).sum(axis=1) <= budget)
+    label = roots_of(n, k, k + 1)
+    changes = np.concatenate(([0], np.cumsum(label[1:] != label[:-1])))
+    kinds = np.concatenate(([0], np.cumsum((fps[1:] != fps[:-1]).any(axis=1))))  # a range of equal fingerprints is like one
     start = np.array(pairs, dtype=np.int64).reshape(-1, 4)
-    stack = [(0, *start.T, np.zeros(len(start), dtype=np.int8))]
+    stack = [(0, *start.T, np.zeros(len(start), dtype=np.int16))]
     while stack:
         depth, a0, a1, b0, b1, err = stack.pop()
-        single = (a1 - a0 == 1) & (b1 - b0 == 1)
+        single = (kinds[a1 - 1] == kinds[a0]) & (kinds[b1 - 1] == kinds[b0])
         if single.any():
             i, j = a0[single], b0[single]
-            near = np.bitwise_count(fps[i] ^ fps[j]) <= budget
+            near = np.bitwise_count(fps[i] ^ fps[j]).sum(axis=1) <= budget
             near &= label[i] != label[j]
             links_i.append(i[near]), links_j.append(j[near])
             held += int(near.sum())
             if held > frontier:
                 settle()
             a0, a1, b0, b1, err = (x[~single] for x in (a0, a1, b0, b1, err))
-        if not len(a0) or depth == 64:
+        if not len(a0) or depth == bits:
             continue
         if len(a0) > frontier:
             half = len(a0) // 2
             stack += [(depth, *(x[half:] for x in (a0, a1, b0, b1, err))), (depth, *(x[:half] for x in (a0, a1, b0, b1, err)))]
             continue
         if depth not in ones:
-            bit = (fps >> np.uint64(63 - depth)) & np.uint64(1)
+            bit = (fps[:, depth // 64] >> np.uint64(63 - depth % 64)) & np.uint64(1)
             ones[depth] = np.concatenate(([0], np.cumsum(bit.astype(np.int32))))
         before = ones[depth]
         am, bm = a1 - (before[a1] - before[a0]), b1 - (before[b1] - before[b0])
@@ -144,7 +151,9 @@ def trie_self_join(fps: np.ndarray, pairs: list[tuple[int, int, int, int]], budg
             (am[cross], a1[cross], b0[cross], bm[cross], err[cross] + 1),
         ]
         a0, a1, b0, b1, err = (np.concatenate(x) for x in zip(*parts, strict=True))
-        keep = (a1 > a0) & (b1 > b0) & (err <= budget) & ~((a0 == b0) & (a1 - a0 == 1))
+        some = (a1 > a0) & (b1 > b0) & (err <= budget)
+        a0, a1, b0, b1, err = (x[some] for x in (a0, a1, b0, b1, err))
+        keep = ((a0 != b0) | (kinds[a1 - 1] != kinds[a0])) & ((changes[a1 - 1] != changes[a0]) | (changes[b1 - 1] != changes[b0]) | (label[a0] != label[b0]))
         stack.append((depth + 1, *(x[keep] for x in (a0, a1, b0, b1, err))))
     settle()
     return label
@@ -178,8 +187,8 @@ def links(nodes: DataFrame, count: int, budget: int = BUDGET, chunk: int = CHUNK
     dealt = dealt.withColumn("mine", mine).withColumn("t", F.explode(tasks)).select("mask", "key", "t.lo", "t.hi", "mine", "fp", "node")
 
     def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table in _whole_groups(batches):
-            yield _join_groups(table, budget)
+        for table in whole_groups(batches):
+            yield join_groups(table, budget)
 
     by = ["mask", "key", "lo", "hi"]
     # descending order of sign-flipped values is the order of unsigned ones: sort by the flipped long
@@ -188,7 +197,7 @@ def links(nodes: DataFrame, count: int, budget: int = BUDGET, chunk: int = CHUNK
     return shipped(ordered).mapInArrow(joined, "a long, b long")
 
 
-def _whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 1 << 17) -> Iterator[dict[str, np.ndarray]]:
+def whole_groups(batches: Iterator[pa.RecordBatch], rows: int = 1 << 17) -> Iterator[dict[str, np.ndarray]]:
     """Tables of complete groups; a group is never split between two of them."""
     held: list[dict[str, np.ndarray]] = []
     for batch in batches:
@@ -214,8 +223,9 @@ def _starts(table: dict[str, np.ndarray]) -> np.ndarray:
     return new
 
 
-def _join_groups(table: dict[str, np.ndarray], budget: int) -> pa.RecordBatch:
-    fps = table["fp"].view(np.uint64)
+def join_groups(table: dict[str, np.ndarray], budget: int, frontier: int = FRONTIER) -> pa.RecordBatch:
+    """Links of each node of the groups to its component's smallest. fp, fp1 and so on: words of the fingerprints."""
+    fps = np.stack([x.view(np.uint64) for name, x in table.items() if name.startswith("fp")], axis=1)
     starts = np.flatnonzero(_starts(table))
     ends = np.append(starts[1:], len(fps))
     busy = ends - starts > 1
@@ -225,7 +235,7 @@ def _join_groups(table: dict[str, np.ndarray], budget: int) -> pa.RecordBatch:
             pairs.append((lo, hi, lo, hi))
         elif lo < (mid := lo + int(np.searchsorted(table["mine"][lo:hi], table["hi"][lo]))) < hi:
             pairs.append((lo, mid, mid, hi))
-    label = trie_self_join(fps, pairs, budget)
+    label = trie_self_join(fps, pairs, budget, frontier)
     node = table["node"]
     least = np.full(len(fps), np.iinfo(np.int64).max)
     np.minimum.at(least, label, node)
