@@ -42,6 +42,8 @@ BUDGET = 4
 CHUNK = 1 << 14
 #: Node pairs that are held at once.
 FRONTIER = 1 << 21
+#: Links of a task in a round of components, as far as that leaves so many tasks at least.
+DEALT, TASKS = 1 << 16, 8
 
 
 def shingle_hashes(text: bytes, width: int) -> np.ndarray:
@@ -248,20 +250,24 @@ def components(edges: DataFrame) -> DataFrame:
     """node, component (its smallest member) for the nodes that have links, by alternating large and small stars.
 
     Each round replaces the links of a node by links to its smallest neighbour; the number of links never grows
-    and rounds grow with the logarithm of the longest chain.
+    and rounds grow with the logarithm of the longest chain. A round shuffles its links six times, so what is written
+    goes by their number: a task takes about DEALT of them, however many partitions the session shuffles into.
     """
     def ordered(df: DataFrame) -> DataFrame:
         return df.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
     current = cut(ordered(edges))
+    tasks = max(TASKS, -(-current.count() // DEALT))
+    current = current.coalesce(tasks)
     state = None
     while True:
         both = current.unionByName(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = ordered(both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")))
+        large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        large = ordered(large.coalesce(tasks)).coalesce(tasks)
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a").select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
-        current = cut(ordered(small))
+        current = cut(ordered(small.coalesce(tasks)).coalesce(tasks))
         now = current.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first()
         if now == state or now[0] == 0:
             return current.select(F.col("a").alias("node"), F.col("b").alias("component"))
