@@ -69,9 +69,12 @@ def sliding(events: DataFrame, width: str = "1 hour", step: str = "15 minutes")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
-    """Sessions of a user: start, end, events."""
-    grouped = events.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"))
-    return grouped.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", "n")
+    """Sessions of a user: start, end, events. An event exactly a gap after the one before it begins a new session.
+
+    Spark's windows also merge where they only touch, so they are a microsecond shorter than the gap.
+    """
+    grouped = events.groupBy(F.session_window("ts", f"{gap} -1 microseconds").alias("w"), "user_id").agg(F.count("*").alias("n"))
+    return grouped.select(F.col("w.start").alias("start"), (F.col("w.end") + F.expr("INTERVAL 1 MICROSECOND")).alias("end"), "user_id", "n")
 
 
 def _windowed(events: DataFrame, window: Column) -> DataFrame:
