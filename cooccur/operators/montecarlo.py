@@ -32,12 +32,12 @@ def grid(spark, freq: DataFrame, rates: list[float], floor: int | None) -> DataF
     return sized.withColumn("s", F.least(F.col("f"), F.greatest(F.lit(floor or 1), wanted)).cast("long"))
 
 
-def replicate_tables(docs: DataFrame, inc: DataFrame, freq: DataFrame, documents: int, seeds: list[int], rates: list[float], floor: int | None = None) -> DataFrame:
+def replicate_tables(docs: DataFrame, inc: DataFrame, freq: DataFrame, documents: int, seeds: list[int], rates: list[float], floor: int | None = None, words: list[str] | None = None) -> DataFrame:
     """Sample tables with rep and rate in front: postings are ranked once per replicate and cut at every rate."""
     post = inc.join(F.broadcast(freq.select("term")), "term").join(numbered(docs, seeds), "doc_id").select("rep", "term", "rid")
     ranked = post.withColumn("rn", F.row_number().over(Window.partitionBy("rep", "term").orderBy("rid")))
     rows = ranked.join(F.broadcast(grid(docs.sparkSession, freq, rates, floor)), "term").where("rn <= s")
-    return sample_tables(pack(rows, ("rep", "rate", "term")), documents, keys=("rep", "rate"))
+    return sample_tables(pack(rows, ("rep", "rate", "term")), documents, keys=("rep", "rate"), words=words)
 
 
 def estimates(tables: DataFrame, methods: list[str]) -> DataFrame:

@@ -202,9 +202,10 @@ WORDS, LARGE_RATES, RANK_RATES = 968, [0.005, 0.01, 0.02, 0.03, 0.1, 0.3], [0.00
 
 def _large(spark, d, rates, seeds):
     s = Setup(spark, d, top=WORDS)
-    vocab = spark.createDataFrame(s.vocab.collect(), "term string, f long")  # WORDS rows
+    rows = s.vocab.collect()  # WORDS rows
+    vocab, words = spark.createDataFrame(rows, "term string, f long"), sorted(r["term"] for r in rows)
     inc = s.inc.join(F.broadcast(vocab.select("term")), "term").persist()  # the words' postings, read by every replicate and the truth
-    return vocab, tables.exact_tables(inc, vocab, s.size), montecarlo.replicate_tables(s.universe, inc, vocab, s.size, seeds, rates, S.FLOOR)
+    return vocab, tables.exact_tables(inc, vocab, s.size, words=words), montecarlo.replicate_tables(s.universe, inc, vocab, s.size, seeds, rates, S.FLOOR, words)
 
 
 @query("large_experiment")
