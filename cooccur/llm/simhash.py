@@ -225,7 +225,7 @@ def _starts(table: dict[str, np.ndarray]) -> np.ndarray:
     return new
 
 
-def join_groups(table: dict[str, np.ndarray], budget: int, frontier: int = FRONTIER) -> pa.RecordBatch:
+def join_groups(table: dict[str, np.ndarray], budget: int, frontier: int = FRONTIER, join=trie_self_join) -> pa.RecordBatch:
     """Links of each node of the groups to its component's smallest. fp, fp1 and so on: words of the fingerprints."""
     fps = np.stack([x.view(np.uint64) for name, x in table.items() if name.startswith("fp")], axis=1)
     starts = np.flatnonzero(_starts(table))
@@ -237,7 +237,7 @@ def join_groups(table: dict[str, np.ndarray], budget: int, frontier: int = FRONT
             pairs.append((lo, hi, lo, hi))
         elif lo < (mid := lo + int(np.searchsorted(table["mine"][lo:hi], table["hi"][lo]))) < hi:
             pairs.append((lo, mid, mid, hi))
-    label = trie_self_join(fps, pairs, budget, frontier)
+    label = join(fps, pairs, budget, frontier)
     node = table["node"]
     least = np.full(len(fps), np.iinfo(np.int64).max)
     np.minimum.at(least, label, node)
